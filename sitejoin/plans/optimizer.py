@@ -50,7 +50,11 @@ def price_plans(counts: DataFrame, labels: list[str], query_site: int = 1, j: st
     for n, label in enumerate(labels, 1):
         k = plan_cost(label, query_site, j)
         rows.append(F.struct(F.lit(n).alias("plan_no"), F.lit(label).alias("label"), *[F.expr(getattr(k, x)).alias(x) for x in ("io", "instr", "msgs", "bytes")]))
-    return counts.select("c_b", F.explode(F.array(*rows)).alias("x")).select("c_b", "x.*")
+    out = None
+    for at in range(0, len(rows), 6):  # few plans at a time, so that the generated code stays small enough to compile
+        some = counts.select("c_b", F.explode(F.array(*rows[at : at + 6])).alias("x")).select("c_b", "x.*")
+        out = some if out is None else out.unionByName(some)
+    return out
 
 
 def price_plans_sql(counts: str, labels: list[str], query_site: int = 1, j: str = "j") -> str:

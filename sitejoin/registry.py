@@ -326,7 +326,7 @@ def _hash_sweep(s: SparkSession, dd: str) -> DataFrame:
 add(
     "filter_hash_sweep", _hash_sweep,
     " union all ".join(
-        f"select (select count(*) from ({hit(f'({W.b_sql(B_N)})', f'({W.a_sql(A_N)})', h)})) survivors, (select count(*) from ({' union '.join(f'select {POS(chr(107), q)} from ({W.a_sql(A_N)})' for q in range(h))})) bits_set, {h}::int hashes"
+        f"select (select count(*) from ({hit(f'({W.b_sql(B_N)})', f'({W.a_sql(A_N)})', h)})) survivors, (select count(distinct pos) from ({' union '.join(f'select {POS(chr(107), q)} pos from ({W.a_sql(A_N)})' for q in range(h))})) bits_set, {h}::int hashes"
         for h in (1, 2, 3)
     ),
 )

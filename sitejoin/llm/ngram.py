@@ -18,6 +18,7 @@ from itertools import count
 import numpy as np
 import pandas as pd
 import xxhash
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -26,7 +27,7 @@ from sitejoin.llm.common import by_value, table
 
 by_value(__name__)
 
-BLOCK_TOKENS, BLOCKS_A_SHARD, PRIOR, HELD, FOLDS = 500_000, 4, 50.0, 2, 7
+BLOCK_TOKENS, BLOCKS_A_SHARD, PRIOR, HELD, FOLDS = 750_000, 3, 50.0, 2, 7
 START, END = 0xFFFFFFFF, 0xFFFFFFFE
 #: log10 of relative frequencies from -12 to 0 in 255 steps; code 0 is for pairs that training lacks.
 LOWEST, STEPS = -12.0, 254
@@ -178,6 +179,16 @@ def held_out(doc_id: object) -> bool:
     return not pd.isna(doc_id) and zlib.crc32(str(int(doc_id)).encode()) % FOLDS == HELD
 
 
+def ranked(known: dict[bytes, int], tokens: np.ndarray) -> tuple[bytes, bytes]:
+    """A block's words by falling frequency and its tokens as such ranks, in byte planes; both compressed."""
+    order = np.argsort(-np.bincount(tokens, minlength=len(known)), kind="stable")
+    rank = np.empty(len(known), np.uint32)
+    rank[order] = np.arange(len(known), dtype=np.uint32)
+    names, pack = list(known), zstandard.ZstdCompressor(level=3)
+    planes = np.ascontiguousarray(rank[tokens].view(np.uint8).reshape(-1, 4).T) if len(tokens) else np.zeros(0, np.uint8)
+    return pack.compress(b"\n".join([names[i] for i in order.tolist()])), pack.compress(planes.tobytes())
+
+
 def blocks(docs: DataFrame, tokens: int = BLOCK_TOKENS) -> DataFrame:
     """Whole documents as local word numbers: (block, doc_ids, held, sizes, words, tokens, train_tokens, train_docs)."""
 
@@ -186,11 +197,12 @@ def blocks(docs: DataFrame, tokens: int = BLOCK_TOKENS) -> DataFrame:
         number, ids, held, sizes, parts, size, known = 0, [], [], [], [], 0, {}
 
         def emit() -> pd.DataFrame:
+            words, tokens = ranked(known, np.concatenate([*parts, np.zeros(0, np.uint32)]))
             train = [n for n, h in zip(sizes, held) if not h]
             return pd.DataFrame(
                 {
                     "block": [base + number], "doc_ids": [ids], "held": [held], "sizes": [np.array(sizes, np.uint32).tobytes()],
-                    "words": [b"\n".join(known)], "tokens": [np.concatenate([*parts, np.zeros(0, np.uint32)]).tobytes()],
+                    "words": [words], "tokens": [tokens],
                     "train_tokens": [sum(train) + len(train)], "train_docs": [len(train)],
                 }
             )
@@ -230,7 +242,10 @@ class Block:
 
     @classmethod
     def of(cls, words: bytes, held: list[bool], sizes: bytes, tokens: bytes) -> "Block":
-        return cls(words.split(b"\n") if words else [], np.array(held, bool), np.frombuffer(sizes, np.uint32).astype(np.int64), np.frombuffer(tokens, np.uint32))
+        open_ = zstandard.ZstdDecompressor().decompress
+        words, planes = open_(words), np.frombuffer(open_(tokens), np.uint8)
+        plain = np.ascontiguousarray(planes.reshape(4, -1).T).view(np.uint32).ravel()
+        return cls(words.split(b"\n") if words else [], np.array(held, bool), np.frombuffer(sizes, np.uint32).astype(np.int64), plain)
 
     def train_counts(self) -> np.ndarray:
         mask = np.repeat(~self.held, self.sizes)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitejoin.llm.common import cut
+from sitejoin.llm.common import cut, release
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -41,4 +41,5 @@ def connected_components(edges: DataFrame) -> DataFrame:
                 now.select(F.col("v").alias("node"), F.col("v").alias("label")).distinct()
             )
         before = mark
+        release(edges.sparkSession)
         now = cut(_star(_star(now, True), False))

@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitejoin.llm.common import by_value, cut, table
+from sitejoin.llm.common import by_value, cut, release, table
 from sitejoin.llm.graph import connected_components
 
 by_value(__name__)
@@ -155,7 +155,7 @@ def _tiles(batch: pd.DataFrame) -> pd.DataFrame:
 
 
 def near_duplicates(
-    docs: DataFrame, width: int = WIDTH, permutations: int = PERMUTATIONS, rows: int = ROWS, star_rounds: int = 4
+    docs: DataFrame, width: int = WIDTH, permutations: int = PERMUTATIONS, rows: int = ROWS, star_rounds: int = 3
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each row of ``docs`` (doc_id, text).
 
@@ -195,10 +195,10 @@ def near_duplicates(
             F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")
         )
         open_bands = cut(named.join(mixed.where("n > 2 and low <> high").select("key"), "key").select("key", "node", "label"))
+        release(docs.sparkSession)
         if open_bands.isEmpty():
             break
     else:
-        rest = open_bands.withColumn("size", F.lit(1))
         size = open_bands.groupBy("key").agg(F.count("*").alias("n"))
         rest = open_bands.join(size, "key").withColumn("parts", F.ceil(F.col("n") / TILE).cast("int"))
         rest = rest.withColumn("tile", F.pmod(F.xxhash64("node", "key"), F.col("parts")).cast("int"))

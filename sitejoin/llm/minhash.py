@@ -14,6 +14,7 @@ import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, DoubleType
 
 from sitejoin.llm.common import by_value, cut, release, table
 from sitejoin.llm.graph import connected_components
@@ -104,13 +105,13 @@ def signatures(docs: DataFrame, width: int, permutations: int, rows: int) -> Dat
     )
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def agreement(a: pd.Series, b: pd.Series) -> pd.Series:
     """Share of equal values in two sketches."""
     return pd.Series([np.mean(np.frombuffer(x, np.uint16) == np.frombuffer(y, np.uint16)) for x, y in zip(a, b)], dtype=float)
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(BooleanType())
 def linked(a: pd.Series, b: pd.Series) -> pd.Series:
     """Whether 100 * intersection >= PERCENT * union, on whole sets."""
 

@@ -123,6 +123,6 @@ def copies(docs: DataFrame) -> DataFrame:
     """The mixed corpus: each document of ``docs`` as often as the mix takes it, to the nearest whole copy."""
     n = F.floor((F.col("taken") * 2 + F.col("size")) / (F.col("size") * 2)).cast("int")
     times = taken(docs).where("size > 0").withColumn("times", n).where("times > 0")
-    times = times.groupBy("doc_id").agg(F.max("times").alias("times")).select(F.col("doc_id").alias("mixed_id"), "times")
-    joined = docs.join(times, docs["doc_id"].cast("bigint").eqNullSafe(F.col("mixed_id")))
-    return joined.withColumn("nth_copy", F.explode(F.sequence(F.lit(1), F.col("times")))).select(*[docs[c] for c in docs.columns])
+    times = times.groupBy("doc_id").agg(F.max("times").alias("__times")).select(F.col("doc_id").alias("__mixed_id"), "__times")
+    joined = docs.join(times, docs["doc_id"].cast("bigint").eqNullSafe(F.col("__mixed_id")))
+    return joined.withColumn("__nth", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*[docs[c] for c in docs.columns])

@@ -5,13 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from sitejoin.sources.literals import literal_rows
+
 #: (process, parent, site); processes 5 and 6 are loopbacks into sites that were reached before.
 TREE = [(1, None, 1), (2, 1, 2), (3, 1, 3), (4, 2, 3), (5, 2, 1), (6, 4, 2), (7, 3, 3)]
 SITE_COUNTERS, PROCESS_COUNTERS = ("page_io", "instructions"), ("messages", "bytes")
 
 
 def session_tree(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame(TREE, "process_id int, parent_id int, site int")
+    return literal_rows(spark, TREE, "process_id int, parent_id int, site int")
 
 
 TREE_SQL = "(values " + ", ".join(f"({p}, {'null' if q is None else q}, {s})" for p, q, s in TREE) + ") t(process_id, parent_id, site)"

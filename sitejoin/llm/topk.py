@@ -94,8 +94,10 @@ class MTree:
             self.computed += len(where)
             if node.children is None:
                 score = self.x[rows[where]] @ q
-                for s, r in zip(score.tolist(), rows[where].tolist()):
-                    i = int(self.ids[r])
+                if len(best) == k:  # ties to the worst so far may still win by a smaller id
+                    fit = score >= best[0][0]
+                    score, where = score[fit], where[fit]
+                for s, i in zip(score.tolist(), self.ids[rows[where]].tolist()):
                     if i == own:
                         continue
                     item = (int(s), -i)
@@ -175,7 +177,9 @@ def top_k(vectors: DataFrame, k: int = BEST, every: int = EVERY, tree_rows: int
                 rows = [(i, s, v) for i, a in zip(np.frombuffer(q_ids, np.int64).tolist(), asks) for s, v in tree.search(a, k, i)]
                 yield pd.DataFrame(rows, columns=["query_id", "score", "vec_id"], dtype="int64")
 
-    found = pages.join(asked, "part").mapInPandas(meet, "query_id long, score long, vec_id long")
+    # As many tasks as trees, however few bytes they hold; a merge keeps the blocks of one tree together.
+    met = pages.repartition(trees, "part").hint("merge").join(asked.repartition(trees, "part"), "part")
+    found = met.mapInPandas(meet, "query_id long, score long, vec_id long")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     best = found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
     return best.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -21,10 +21,10 @@ from sitejoin.llm.graph import connected_components
 
 by_value(__name__)
 WIDTH, PERMUTATIONS, ROWS, PERCENT, SEED = 5, 100, 5, 75, 20_240_229
-#: Signatures of 200 values that agree in less than this share are not from sets of similarity 0.75 (eight deviations).
-AGREE = 0.5
+#: Signatures of 200 values that agree in less than this share are not from sets of similarity 0.75 (five deviations).
+AGREE = 0.6
 CACHE_WORDS = 300_000
-TILE = 512
+TILE, TILE_BYTES = 512, 1 << 24
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -111,24 +111,23 @@ def agreement(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([np.mean(np.frombuffer(x, np.uint16) == np.frombuffer(y, np.uint16)) for x, y in zip(a, b)], dtype=float)
 
 
+def _similar(x: bytes, y: bytes) -> bool:
+    if 100 * min(len(x), len(y)) < PERCENT * max(len(x), len(y)):
+        return False
+    p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+    both = len(np.intersect1d(p, q, assume_unique=True))
+    return 100 * both >= PERCENT * (len(p) + len(q) - both)
+
+
 @F.pandas_udf(BooleanType())
 def linked(a: pd.Series, b: pd.Series) -> pd.Series:
     """Whether 100 * intersection >= PERCENT * union, on whole sets."""
 
-    def one(x: bytes, y: bytes) -> bool:
-        p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-        both = len(np.intersect1d(p, q, assume_unique=True))
-        return 100 * both >= PERCENT * (len(p) + len(q) - both)
+    return pd.Series([_similar(x, y) for x, y in zip(a, b)], dtype=bool)
 
-    return pd.Series([one(x, y) for x, y in zip(a, b)], dtype=bool)
 
-
-def _confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, width: int) -> DataFrame:
-    """The pairs (u, v) of node ids that really are links: sketches first, then whole sets made from the texts again."""
-    sk = lambda c: nodes.select(F.col("node").alias(c), F.col("sketch").alias(f"{c}_sketch"))
-    near = pairs.join(sk("u"), "u").join(sk("v"), "v")
-    near = cut(near.where(agreement("u_sketch", "v_sketch") >= AGREE).select("u", "v"))
-    ends = near.select(F.explode(F.array("u", "v")).alias("node")).distinct()
+def _sets(ends: DataFrame, docs: DataFrame, width: int) -> DataFrame:
+    """(node, shingles) of the nodes in ``ends``, made from the texts again."""
 
     def sets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingle = Shingler(width)
@@ -136,25 +135,76 @@ def _confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, width: int) ->
             yield pd.DataFrame({"node": batch["node"], "shingles": [shingle(t).tobytes() for t in batch["text"]]})
 
     texts = docs.select(F.col("doc_id").cast("bigint").alias("node"), "text").join(ends, "node", "left_semi")
-    whole = table(texts.mapInPandas(sets, "node long, shingles binary").dropDuplicates(["node"]), "sets")
+    return table(texts.mapInPandas(sets, "node long, shingles binary").dropDuplicates(["node"]), "sets")
+
+
+def _confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, width: int) -> DataFrame:
+    """The pairs (u, v) of node ids that really are links: sketches first, then whole sets made from the texts again."""
+    sk = lambda c: nodes.select(F.col("node").alias(c), F.col("sketch").alias(f"{c}_sketch"))
+    near = pairs.join(sk("u"), "u").join(sk("v"), "v")
+    near = cut(near.where(agreement("u_sketch", "v_sketch") >= AGREE).select("u", "v"))
+    ends = near.select(F.explode(F.array("u", "v")).alias("node")).distinct()
+    whole = _sets(ends, docs, width)
     at = lambda c: whole.select(F.col("node").alias(c), F.col("shingles").alias(f"{c}_set"))
     return near.join(at("u"), "u").join(at("v"), "v").where(linked("u_set", "v_set")).select("u", "v")
 
 
-def _tiles(batch: pd.DataFrame) -> pd.DataFrame:
-    """Pairs between the two tiles of a bucket's cell (or within its one tile) with other labels and near sketches."""
+def _cell(batch: pd.DataFrame) -> pd.DataFrame:
+    """Links that join different components of a cell: a spanning forest, so never more rows than the cell has nodes.
+
+    Partners with near sketches are tried from the nearest on and confirmed on whole sets; a pair that earlier links
+    have joined already is not looked at.
+    """
     first, second = batch["cell"].iat[0]
     rows, cols = batch[batch["tile"] == first], batch[batch["tile"] == second]
     out: list[tuple[int, int]] = []
     if len(rows) and len(cols):
+        root = {x: x for x in batch["label"].tolist()}
+
+        def find(x: int) -> int:
+            while root[x] != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
         m = np.frombuffer(b"".join(cols["sketch"]), np.uint16).reshape(len(cols), -1)
-        node, label = cols["node"].to_numpy(), cols["label"].to_numpy()
-        for n, lab, sketch in zip(rows["node"], rows["label"], rows["sketch"]):
-            hit = ((np.frombuffer(sketch, np.uint16) == m).mean(1) >= AGREE) & (label != lab)
-            out += [(min(n, x), max(n, x)) for x in node[hit].tolist() if first != second or x > n]
+        node, label, sets = cols["node"].tolist(), cols["label"].to_numpy(), cols["shingles"].tolist()
+        for n, lab, sketch, own in zip(rows["node"], rows["label"], rows["sketch"], rows["shingles"]):
+            near = (np.frombuffer(sketch, np.uint16) == m).mean(1)
+            near[label == lab] = 0.0
+            for k in np.argsort(-near, kind="stable")[: int((near >= AGREE).sum())].tolist():
+                a, b = find(lab), find(int(label[k]))
+                if a != b and _similar(own, sets[k]):
+                    root[a] = b
+                    out.append((min(n, node[k]), max(n, node[k])))
     return pd.DataFrame(out, columns=["u", "v"], dtype="int64")
 
 
+def _rest(open_bands: DataFrame, nodes: DataFrame, docs: DataFrame, width: int) -> DataFrame:
+    """Links (u, v) within the buckets that still hold several components.
+
+    The nodes of a bucket's largest component fill tiles of their own and meet only the others' tiles, never each
+    other, as they are joined already. So what is copied is a bucket's size times the tiles of its other nodes.
+    """
+    whole = _sets(open_bands.select("node").distinct(), docs, width)
+    heavy = open_bands.join(nodes.select("node", "sketch"), "node").join(whole, "node")
+    heavy = table(heavy.withColumn("size", F.length("shingles") + F.length("sketch")), "rest")
+    of = heavy.groupBy("key", "label").agg(F.count("*").alias("n"), F.sum("size").alias("size"))
+    most = of.groupBy("key").agg(F.max(F.struct("n", "size", "label")).alias("most"), F.sum("n").alias("n"), F.sum("size").alias("size"))
+    parts = lambda n, size: F.greatest(F.ceil(n / TILE), F.ceil(size / TILE_BYTES)).cast("int")
+    tiles = most.select(
+        "key", F.col("most.label").alias("top"), parts(F.col("most.n"), F.col("most.size")).alias("p"),
+        parts(F.col("n") - F.col("most.n"), F.col("size") - F.col("most.size")).alias("q"),
+    )
+    at = heavy.join(tiles, "key").withColumn("in_top", F.col("label") == F.col("top"))
+    spot = F.xxhash64("node", "key")
+    at = at.withColumn("tile", F.when(F.col("in_top"), F.pmod(spot, F.col("p"))).otherwise(F.col("p") + F.pmod(spot, F.col("q"))).cast("int"))
+    others = F.sequence(F.when(F.col("in_top"), F.col("p")).otherwise(F.lit(0)), F.col("p") + F.col("q") - 1)
+    cells = F.transform(others, lambda o: F.array(F.least(F.col("tile"), o), F.greatest(F.col("tile"), o)))
+    at = at.select("key", "node", "label", "tile", "sketch", "shingles", F.explode(cells).alias("cell"))
+    return at.groupBy("key", "cell").applyInPandas(_cell, "u long, v long").distinct()
+
+
 def near_duplicates(
     docs: DataFrame, width: int = WIDTH, permutations: int = PERMUTATIONS, rows: int = ROWS, star_rounds: int = 3
 ) -> DataFrame:
@@ -166,8 +216,9 @@ def near_duplicates(
     its copies, or null. Other columns are ignored; an empty table gives no rows.
 
     A bucket of k nodes never makes k*k pairs while it is one group of copies: each round links its members to one
-    centre, a different one each time, and only buckets that still hold several components go on. What is left after
-    ``star_rounds`` is compared in square tiles on several tasks, so no bucket is cut short.
+    centre, a different one each time (first the most popular), and only buckets that still hold several components go
+    on. What is left after ``star_rounds`` is compared in tiles on several tasks, each of which gives a spanning forest
+    of its links, so no bucket is cut short and no group gives more links than nodes a tile.
     """
     sig = table(signatures(docs, width, permutations, rows), "signatures")
     reps = sig.where("n_shingles > 0 and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("node"))
@@ -177,13 +228,16 @@ def near_duplicates(
     nodes = table(nodes.select("node", "keys", "sketch").dropDuplicates(["node"]), "nodes")
     bands = nodes.select("node", F.explode("keys").alias("key"))
     full = bands.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low"), F.max("node").alias("high"))
-    bands = table(bands.join(full.where("n > 1 and low <> high").select("key"), "key"), "buckets")
+    bands = bands.join(full.where("n > 1 and low <> high").select("key", "n"), "key")
+    # What many copies were made from shares more bands than any copy does: the most popular node is a bucket's centre.
+    popular = bands.groupBy("node").agg(F.sum("n").alias("weight"))
+    bands = table(bands.select("key", "node").join(popular, "node").select("key", "node", "weight"), "buckets")
 
     links, tried, open_bands, labels = None, None, bands, None
     for turn in range(star_rounds):
-        order = lambda c: F.xxhash64(c, F.lit(turn)) if turn else F.col(c)  # noqa: E731, B023
+        order = F.xxhash64("node", F.lit(turn)) if turn else -F.col("weight")
         named = open_bands.withColumn("label", F.col("node")) if labels is None else open_bands
-        centre = named.groupBy("key").agg(F.min(F.struct(order("node").alias("o"), "node", "label")).alias("c"))
+        centre = named.groupBy("key").agg(F.min(F.struct(order.alias("o"), "node", "label")).alias("c"))
         pairs = named.join(centre, "key").where("label <> c.label")
         pairs = pairs.select(F.least("node", "c.node").alias("u"), F.greatest("node", "c.node").alias("v")).distinct()
         pairs = cut(pairs if tried is None else pairs.join(tried, ["u", "v"], "left_anti"))
@@ -195,22 +249,12 @@ def near_duplicates(
         mixed = named.groupBy("key").agg(
             F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")
         )
-        open_bands = cut(named.join(mixed.where("n > 2 and low <> high").select("key"), "key").select("key", "node", "label"))
+        open_bands = cut(named.join(mixed.where("n > 2 and low <> high").select("key"), "key").select("key", "node", "label", "weight"))
         release(docs.sparkSession)
         if open_bands.isEmpty():
             break
     else:
-        size = open_bands.groupBy("key").agg(F.count("*").alias("n"))
-        rest = open_bands.join(size, "key").withColumn("parts", F.ceil(F.col("n") / TILE).cast("int"))
-        rest = rest.withColumn("tile", F.pmod(F.xxhash64("node", "key"), F.col("parts")).cast("int"))
-        cells = F.transform(
-            F.sequence(F.lit(0), F.col("parts") - 1),
-            lambda o: F.array(F.least(F.col("tile"), o), F.greatest(F.col("tile"), o)),
-        )
-        rest = rest.select("key", "node", "label", "tile", F.explode(cells).alias("cell")).join(nodes.select("node", "sketch"), "node")
-        pairs = rest.groupBy("key", "cell").applyInPandas(_tiles, "u long, v long").distinct()
-        pairs = cut(pairs.join(tried, ["u", "v"], "left_anti"))
-        links = links.unionByName(cut(_confirm(pairs, nodes, docs, width)))
+        links = links.unionByName(cut(_rest(open_bands, nodes, docs, width)))
         labels = cut(connected_components(links))
 
     classes = reps.join(labels, "node", "left").select(

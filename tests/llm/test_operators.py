@@ -36,6 +36,30 @@ def test_near_duplicates(docs):
     assert minhash.near_duplicates(docs).count() == 11 and minhash.near_duplicates(empty(docs)).count() == 0
 
 
+def test_near_duplicates_rest_against_brute_force(spark, monkeypatch):
+    """Loose chains of edited copies, with one star round and small tiles, so that the rest has to find most links."""
+    rng, rows = random.Random(5), []
+    for family in range(3):
+        now = [f"f{family}w{i}" for i in range(120)]
+        for _ in range(30):
+            if rng.random() < 0.7:
+                now = list(now)
+                now[rng.randrange(120)] = f"x{rng.random()}"
+            rows.append((len(rows), " ".join(now)))
+    cut_up = [t.split() for _, t in rows]
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in cut_up]
+    want = list(range(len(rows)))
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets[:i]):
+            if 100 * len(a & b) >= 75 * len(a | b) and want[i] != want[j]:
+                low, high = sorted((want[i], want[j]))
+                want = [low if x == high else x for x in want]
+    monkeypatch.setattr(minhash, "TILE", 8)
+    got = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), star_rounds=1)
+    assert {r["doc_id"]: r["component_id"] for r in got.collect()} == dict(enumerate(want))
+    assert 3 <= len(set(want)) < len(rows)
+
+
 def test_components_of_a_path(spark):
     from sitejoin.llm.graph import connected_components
 

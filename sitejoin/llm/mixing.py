@@ -1,6 +1,6 @@
 """Mixing sources to target weights by a low-discrepancy schedule, with DataFrame functions only.
 
-Golden-ratio points, mapped through the cumulative targets, name the source of each slot. The j-th slot of a source
+Each source has slots for its whole target at equal distances, shifted by golden-ratio points. The j-th slot of a source
 takes the j-th block of equal size from the source's shuffled words, which repeat when they end.
 """
 
@@ -14,7 +14,7 @@ from sitejoin.llm.common import WORD, cut
 SLOT_WORDS, EPOCHS, WEIGHTS = 64, 3, 3
 #: The golden ratio's fraction on a circle of 2^31 points, as an odd step.
 CIRCLE, STEP = 1 << 31, 1_327_217_885
-#: Points are drawn for so many slots in a run; ranks within a run are offset by the runs' totals before it.
+#: A task lays out a run of so many slots of a source; slots within a cell are offset by the cells' totals before it.
 RUN, CELLS = 4096, 1024
 
 
@@ -55,29 +55,20 @@ def targets(rows: DataFrame, repeat: int = WEIGHTS, most: int = EPOCHS) -> DataF
 def schedule(goal: DataFrame, slot_words: int = SLOT_WORDS) -> DataFrame:
     """(slot, source_id, rank): the source of each slot and the slot's number within it, from 0.
 
-    A tenth more points are drawn than slots are needed; a source's slots beyond its target are left out.
+    Every rank below a source's quota has one slot. A source's slots lie at equal distances, and its golden-ratio point
+    says where between two of them they begin; slots are numbered from 0 by place, source and rank.
     """
-    spark = goal.sparkSession
-    points = F.floor(F.col("target") / F.col("total") * CIRCLE).cast("long")
-    g = goal.where("total > 0 and target > 0").withColumn("part", points)
-    g = g.withColumn("high", F.sum("part").over(Window.orderBy("source_id").rowsBetween(Window.unboundedPreceding, 0)))
-    last = F.max("source_id").over(Window.partitionBy())
-    g = g.withColumns({"low": F.col("high") - F.col("part"), "high": F.when(F.col("source_id") == last, F.lit(CIRCLE)).otherwise(F.col("high"))})
-    g = g.withColumn("quota", F.ceil(F.floor("target") / slot_words))
-    width = CIRCLE // CELLS
-    cells = g.where("high > low").select(
-        "source_id", "low", "high", "quota", F.explode(F.sequence(F.floor(F.col("low") / width), F.floor((F.col("high") - 1) / width))).alias("cell")
-    )
-    total = goal.agg(F.max("total")).first()[0] or 0
-    n = total // slot_words + total // slot_words // 10 + 64 if total else 0
-    slots = spark.range(n).select(F.col("id").alias("slot"), (F.col("id") % CIRCLE * STEP % CIRCLE).alias("u"))
-    slots = slots.withColumn("cell", F.floor(F.col("u") / width)).join(cells, "cell").where("u >= low and u < high")
-    slots = slots.select("slot", "source_id", "quota", F.floor(F.col("slot") / RUN).alias("run"))
-    runs = slots.groupBy("source_id", "run").agg(F.count("*").alias("n"))
-    runs = runs.withColumn("skip", F.sum("n").over(Window.partitionBy("source_id").orderBy("run").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n"))
-    ranked = slots.withColumn("nth", F.row_number().over(Window.partitionBy("source_id", "run").orderBy("slot")))
-    ranked = ranked.join(runs.select("source_id", "run", "skip"), ["source_id", "run"])
-    return ranked.withColumn("rank", F.col("skip") + F.col("nth") - 1).where("rank < quota").select("slot", "source_id", "rank")
+    quota = F.ceil(F.floor("target") / slot_words).cast("long")
+    g = goal.select("source_id", quota.alias("quota")).where("quota > 0")
+    runs = g.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("quota") - 1) / RUN)))).repartition("source_id", "run")
+    ranks = F.sequence(F.col("run") * RUN, F.least((F.col("run") + 1) * RUN, "quota") - 1)
+    slots = runs.withColumn("rank", F.explode(ranks)).drop("run")
+    shift = F.col("source_id") % CIRCLE * STEP % CIRCLE / CIRCLE
+    slots = slots.withColumn("place", (F.col("rank") + shift) / F.col("quota")).withColumn("cell", F.floor(F.col("place") * CELLS))
+    cells = slots.groupBy("cell").agg(F.count("*").alias("n"))
+    cells = cells.withColumn("skip", F.sum("n").over(Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n")).drop("n")
+    nth = F.row_number().over(Window.partitionBy("cell").orderBy("place", "source_id", "rank"))
+    return slots.withColumn("nth", nth).join(F.broadcast(cells), "cell").select((F.col("skip") + F.col("nth") - 1).alias("slot"), "source_id", "rank")
 
 
 def mix(docs: DataFrame, slot_words: int = SLOT_WORDS) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -107,7 +98,8 @@ def mix(docs: DataFrame, slot_words: int = SLOT_WORDS) -> tuple[DataFrame, DataF
     blocks = spans.select("doc_id", "order", "nth", "source_id", "a", "b", F.explode(F.sequence(first, last)).alias("rank"))
     words = F.least("b", (F.col("rank") + 1) * slot_words) - F.greatest("a", F.col("rank") * slot_words)
     blocks = blocks.withColumn("words", words).drop("a", "b")
-    return rows, goal, blocks.join(schedule(goal, slot_words), ["source_id", "rank"])
+    # Sizes of exploded frames are guessed too small: a hint keeps the schedule from being broadcast.
+    return rows, goal, blocks.join(schedule(goal, slot_words).hint("merge"), ["source_id", "rank"])
 
 
 def taken(docs: DataFrame, slot_words: int = SLOT_WORDS) -> DataFrame:

@@ -75,6 +75,24 @@ def test_mix(docs):
     assert mixing.taken(empty(docs)).count() == 0 and mixing.copies(docs).columns == docs.columns
 
 
+def test_mix_quotas(spark):
+    """One huge source and many tiny ones: every source gets all its slots, at even distances."""
+    goals = [(1, 10_000_000.0), *((i, 20.0 + i) for i in range(2, 60)), (60, 5_000.0), (61, 0.0), (62, 0.5)]
+    goal = spark.createDataFrame([(i, t, sum(t for _, t in goals)) for i, t in goals], "source_id int, target double, total double")
+    got = mixing.schedule(goal).collect()
+    assert sorted(r["slot"] for r in got) == list(range(len(got)))
+    want = {(i, j) for i, t in goals for j in range(math.ceil(math.floor(t) / 64))}
+    assert {(r["source_id"], r["rank"]) for r in got} == want and len(got) == len(want)
+    long = sorted((r["slot"], r["rank"]) for r in got if r["source_id"] == 60)
+    assert [k for _, k in long] == list(range(79)) and all(abs((b - a) * 79 / len(got) - 1) < 0.1 for (a, _), (b, _) in zip(long, long[1:]))
+
+
+def test_mix_of_tiny_sources(spark):
+    rows = [(0, "w " * 300_000, "a")] + [(i, "x " * (7 * i), f"s{i:03d}") for i in range(1, 90)]
+    got = mixing.taken(spark.createDataFrame(rows, "doc_id bigint, text string, source string")).collect()
+    assert len(got) == 90 and all(r["taken"] == math.floor(r["target"]) for r in got)
+
+
 def test_streams(docs):
     rng = random.Random(1)
     for n in (192, 384, 192 * 64, 192 * 65, 192 * 64 * 17):

@@ -22,9 +22,9 @@ TOKEN = re.compile(r"\w+")
 PREFIXES = (4, 5, 6)
 #: At most so many labelled rows, those of the smallest hashes, teach the tagger.
 SAMPLE_ROWS = 6_000
-#: Log-likelihood ratios (share of toxic rows among a feature's against all rows') that make a feature a seed; a later
-#: one counts only where no feature reaches those before it.
-SURPRISE = (13.0, 9.0, 5.0)
+#: A feature is a seed if its odds of occurring in toxic rows are more than so many times those in clean rows, and its
+#: log-likelihood ratio is beyond what so many features of equal odds would reach by chance in one sample.
+ODDS, CHANCE = 5.0, 0.05
 
 
 def features(word: str) -> list[str]:
@@ -144,11 +144,31 @@ def _distinct(texts: list[str]) -> list[int]:
     return out
 
 
+def seeds(bad: Counter, good: Counter, n1: int, n0: int, smallest: int = 3) -> list[str]:
+    """Features that occur in toxic rows (``bad`` of ``n1``) beyond chance against clean rows (``good`` of ``n0``).
+
+    Tested is the two-by-two table of feature and label, so that the share of toxic rows does not decide; all features
+    above one bar are seeds.
+    """
+    tested = sorted(f for f, c in bad.items() if c >= (smallest if n1 >= 20 else 2))
+    if not tested:
+        return []
+    c, g = (np.array([of[f] for f in tested], float) for of in (bad, good))
+    n = n1 + n0
+    gain = np.zeros(len(tested))
+    for seen, row, col in ((c, c + g, n1), (g, c + g, n0), (n1 - c, n - c - g, n1), (n0 - g, n - c - g, n0)):
+        some = seen > 0
+        gain[some] += seen[some] * np.log(seen[some] * n / (row[some] * col))
+    odds = (c + 0.5) * (n0 - g + 0.5) / ((n1 - c + 0.5) * (g + 0.5))
+    sure = (odds > ODDS) & (gain >= math.log(len(tested) / CHANCE))
+    return [f for f, ok in zip(tested, sure) if ok]
+
+
 def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3) -> Tagger:
     """Learn the tagger from labelled documents.
 
-    A feature of toxic documents whose smoothed odds against clean ones are high marks its tokens there; these token
-    labels teach the field by gradient ascent on its log-likelihood, and a logistic curve maps the sum of marginals
+    A feature that occurs in toxic documents at far higher odds than in clean ones marks its tokens there, whatever the
+    share of toxic documents (see ``seeds``); these token labels teach the field by gradient ascent on its log-likelihood, and a logistic curve maps the sum of marginals
     to the document's label. With no toxic or no clean row, scores are the share of toxic rows.
     """
     kept = _distinct(texts)
@@ -163,20 +183,10 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3)
     empty = Tagger({}, np.zeros(0), np.zeros(0), -4.0, np.zeros((2, 2)), (base, 0.0))
     if not n1 or not n0:
         return empty
-    least = max(smallest, math.ceil(0.015 * n1)) if n1 >= 20 else 2
-    share = n1 / len(y)
-    seeds: set[str] = set()
-    for bar in SURPRISE:
-        for f, c in bad.items():
-            own = c / (c + good[f])
-            gain = c * math.log(own / share) + (good[f] * math.log((1 - own) / (1 - share)) if good[f] else 0.0)
-            if c >= least and own > 3 * share and own > 0.5 and gain >= bar:
-                seeds.add(f)
-        if seeds:
-            break
-    if not seeds:
+    found = seeds(bad, good, n1, n0, smallest)
+    if not found:
         return empty
-    index = {f: i for i, f in enumerate(sorted(seeds))}
+    index = {f: i for i, f in enumerate(sorted(found))}
     tagger = Tagger(index, np.zeros(len(index)), np.zeros(len(index)), -2.0, np.zeros((2, 2)), (base, 1.0))
     # Chains as windows around seeds: within two tokens of one, and as many plain windows of clean documents.
     chains: list[tuple[list[list[int]], list[int]]] = []

@@ -218,6 +218,55 @@ def test_toxicity(spark, docs):
     assert 0 <= none.score("a")[0] <= 1
 
 
+def _labelled(share: float, n: int = 400, weights: tuple[int, int, int] = (80, 17, 3)):
+    """Texts of chance words; three toxic ones are common to rare among toxic rows, and clean rows hold none."""
+    rng = random.Random(7)
+    words = ["".join(rng.choices("abcdefghij", k=6)) for _ in range(400)]
+    texts, marks = [], []
+    for i in range(n):
+        w = rng.choices(words, k=40)
+        toxic = int(i * share) != int((i + 1) * share)
+        if toxic:
+            w[rng.randrange(40)] = rng.choices(["vilest", "wretch", "knavish"], weights)[0]
+        texts.append(" ".join(w))
+        marks.append(int(toxic))
+    return texts, marks
+
+
+@pytest.mark.parametrize("share", [0.1, 0.35, 0.5, 0.7, 0.9])
+def test_toxicity_at_any_share(share):
+    texts, marks = _labelled(share, 1000)
+    tagger = toxicity.fit(texts[:800], marks[:800])
+    assert {"vilest", "wretch"} <= set(tagger.index) and all(f.rstrip("*") in "vilest wretch knavish" for f in tagger.index)
+    known = [i for i in range(800, 1000) if "knavish" not in texts[i]]
+    assert [int(tagger.score(texts[i])[0] >= 0.5) for i in known] == [marks[i] for i in known]
+
+
+def test_weak_toxic_words_beside_strong_ones():
+    texts, marks = _labelled(0.25, 4000, (82, 17, 1))
+    assert 3 <= sum("knavish" in t for t in texts) < 0.015 * sum(marks)
+    assert "knavish" in toxicity.fit(texts, marks).index
+
+
+def test_marginals_of_a_learnt_tagger():
+    texts, marks = _labelled(0.5)
+    tagger = toxicity.fit(texts, marks)
+    text = "x vilest y z wretch w v vilest t"
+    where, marginal = tagger.marginals(tagger.active(text))
+    at, pot = tagger.potentials(tagger.active(text))
+    assert tagger.index and {1, 4, 7} <= set(where)
+    unit = np.ones((9, 2))
+    unit[:, 1] = math.exp(tagger.bias)
+    unit[at, 1] = np.exp(pot)
+    total, hit = 0.0, np.zeros(9)
+    for code in range(2**9):
+        y = [code >> k & 1 for k in range(9)]
+        p = math.prod(unit[k, y[k]] for k in range(9)) * math.exp(sum(tagger.step[a, b] for a, b in zip(y, y[1:])))
+        total += p
+        hit += p * np.array(y)
+    assert np.allclose(marginal, (hit / total)[where], atol=1e-6)
+
+
 def test_marginals_match_brute_force():
     tagger = toxicity.fit(["bad word here", "fine word here"] * 30, [1, 0] * 30)
     text = "x bad y z bad w v u t"

@@ -11,9 +11,13 @@ from sitejoin.sources.catalog import Relation, load
 DOMAIN, GRID = 3000, (100, 500, 1000, 1500, 2000, 2500, 3000, 4000, 6000)
 
 
-def side_a(spark: SparkSession, sf_dir: str, n: int = 1000, domain: int = DOMAIN, width: int = 66) -> Relation:
-    """A(n): the first n orders with a uniform key; at the first site."""
-    o = load(spark, sf_dir, "orders").where(F.col("o_orderkey") < n)
+def ids_below(df: DataFrame, key: str, below: int | None) -> DataFrame:
+    return df if below is None else df.where(F.col(key) < below)
+
+
+def side_a(spark: SparkSession, sf_dir: str, n: int | None = 1000, domain: int = DOMAIN, width: int = 66) -> Relation:
+    """A(n): the first n orders (all with None) with a uniform key; at the first site."""
+    o = ids_below(load(spark, sf_dir, "orders"), "o_orderkey", n)
     return Relation(o.select(F.col("o_orderkey").alias("a_id"), jk("o_orderkey", 0, domain).alias("k"), F.col("o_orderpriority").alias("priority")), 1, ("k",), width)
 
 
@@ -77,10 +81,10 @@ ACTIVE_S = "select user_id k, event_id from events"
 ACTIVE_T = "select c_custkey k, c_name, c_mktsegment from customer"
 
 
-def wide_keys(spark: SparkSession, sf_dir: str) -> tuple[Relation, Relation]:
-    """An 18-character key."""
+def wide_keys(spark: SparkSession, sf_dir: str, below: int | None = 1000) -> tuple[Relation, Relation]:
+    """An 18-character key; of all orders, or of those below an id."""
     name = F.concat(F.lit("Customer#"), F.lpad(F.col("o_custkey").cast("string"), 9, "0"))
-    s = load(spark, sf_dir, "orders").where("o_orderkey < 1000").select(name.alias("k"), "o_orderkey")
+    s = ids_below(load(spark, sf_dir, "orders"), "o_orderkey", below).select(name.alias("k"), "o_orderkey")
     t = load(spark, sf_dir, "customer").select(F.col("c_name").alias("k"), "c_custkey")
     return Relation(s, 1), Relation(t, 2)
 

@@ -196,6 +196,7 @@ def _weigh_sql(sql: str) -> str:
 
 add("transfer_w_vs_f", lambda s, d: _weigh(_transfer(s, d, (500,), (100,)), s), _weigh_sql(_transfer_sql((500,), (100,))))
 add("transfer_small_outer", lambda s, d: _weigh(_transfer(s, d, (10, 25, 100, 200), (100, 3000)), s), _weigh_sql(_transfer_sql((10, 25, 100, 200), (100, 3000))))
+add("transfer_small_outer_rest", lambda s, d: _weigh(_transfer(s, d, (50, 500), (100, 3000)), s), _weigh_sql(_transfer_sql((50, 500), (100, 3000))))
 
 
 def _region(s: SparkSession) -> DataFrame:

@@ -133,14 +133,27 @@ class Tagger:
 
 
 def _distinct(texts: list[str]) -> list[int]:
-    """Rows without near copies of earlier ones, whose chance words would look like evidence."""
-    shingle, signer, seen, out = Shingler(), Signer(4, 1), set(), []
+    """Rows without near copies among earlier kept ones, whose chance words would look like evidence.
+
+    A near copy shares at least 0.75 of the two rows' shingles. Kept rows that share one of the 8 values are looked at,
+    most values first, and compared on whole sets: no other row is dropped, and a copy is missed once in 65,000 pairs.
+    """
+    shingle, signer, kept, sets, out = Shingler(), Signer(4, 1), {}, {}, []
     for i, t in enumerate(texts):
         h = shingle(t)
-        keys = set(signer.keys(signer.values(h)).tolist()) if len(h) else {i}
-        if not keys & seen:
+        keys = signer.keys(signer.values(h)).tolist() if len(h) else []
+        near = Counter(j for k in keys for j in kept.get(k, ()))
+        for j, _ in near.most_common():
+            small, large = sorted((len(h), len(sets[j])))
+            if 100 * small >= 75 * large:
+                both = len(np.intersect1d(h, sets[j], assume_unique=True))
+                if 100 * both >= 75 * (small + large - both):
+                    break
+        else:
             out.append(i)
-        seen |= keys
+            sets[i] = h
+            for k in keys:
+                kept.setdefault(k, []).append(i)
     return out
 
 

@@ -233,6 +233,13 @@ def _labelled(share: float, n: int = 400, weights: tuple[int, int, int] = (80, 1
     return texts, marks
 
 
+def test_only_near_copies_are_left_out():
+    passage = [f"p{i}" for i in range(40)]
+    loose = [" ".join([*passage, *(f"r{k}w{i}" for i in range(80))]) for k in range(30)]
+    copies = [" ".join(t.split()[:-3]) for t in loose[:10]]
+    assert toxicity._distinct([*loose, *copies, loose[3], None, ""]) == [*range(30), 41, 42]
+
+
 @pytest.mark.parametrize("share", [0.1, 0.35, 0.5, 0.7, 0.9])
 def test_toxicity_at_any_share(share):
     texts, marks = _labelled(share, 1000)

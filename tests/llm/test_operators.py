@@ -60,6 +60,42 @@ def test_near_duplicates_rest_against_brute_force(spark, monkeypatch):
     assert 3 <= len(set(want)) < len(rows)
 
 
+def test_links_at_the_threshold_are_found(spark):
+    """Pairs of similarity 0.75 to 0.80 among pairs just below it: every one is linked, none below is."""
+    rng, rows, want = random.Random(11), [], {}
+    for k in range(1200):
+        n = rng.randrange(60, 400)
+        own = [f"p{k}w{i}" for i in range(n)]
+        # d changed words at the end leave n - 4 - d shared of n - 4 + d shingles.
+        d = max(1, int((n - 4) / 7) + (1 if k % 3 == 0 else -rng.randrange(0, max(1, (n - 4) // 30))))
+        rows += [(2 * k, " ".join(own)), (2 * k + 1, " ".join([*own[: n - d], *(f"q{k}v{i}" for i in range(d))]))]
+        want[2 * k + 1] = 2 * k if 100 * (n - 4 - d) >= 75 * (n - 4 + d) else 2 * k + 1
+    got = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string").repartition(4))
+    found = {r["doc_id"]: r["component_id"] for r in got.collect()}
+    linked = [i for i in want if want[i] != i]
+    assert 600 < len(linked) < 1000
+    assert [i for i in want if found[i] != want[i]] == []
+
+
+def test_one_row_of_each_group_stays(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "abc")
+    rows = [(1, a, "x"), (2, a, "y"), (2, c, "z"), (3, b, None), (3, b, None), (3, b + " more", "w"), (None, a, "n"), (None, None, "e")]
+    rows += [(None, None, "e"), (7, "", "e"), (None, "only one", "n"), (None, "only one", "m"), (9, "d " * 40, "k"), (9, "D " * 41, "j")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, digest string").withColumnsRenamed({"digest": "label"})
+    docs = docs.withColumn("mark_a0", docs["doc_id"])
+    got = minhash.distinct_documents(docs)
+    assert got.columns == docs.columns
+    kept = sorted((str(r["doc_id"]), str(r["text"])[:8], str(r["label"])) for r in got.collect())
+    # Two rows of one id and one set (9): the mark decides, the same way on every run.
+    assert [r for r in kept if r[0] == "9"] in ([("9", "d d d d ", "k")], [("9", "D D D D ", "j")])
+    assert [r for r in kept if r[1] == "only one"] in ([("None", "only one", "n")], [("None", "only one", "m")])
+    rest = [r for r in kept if r[0] != "9" and r[1] != "only one"]
+    three = [r for r in rest if r[0] == "3"]
+    assert len(three) == 1 and three[0][1] == b[:8]
+    assert [r for r in rest if r[0] != "3"] == sorted([("1", a[:8], "x"), ("2", c[:8], "z"), ("None", "None", "e"), ("None", "None", "e"), ("7", "", "e")])
+    assert minhash.distinct_documents(docs.where("doc_id = 77")).count() == 0
+
+
 def test_components_of_a_path(spark):
     from sitejoin.llm.graph import connected_components
 

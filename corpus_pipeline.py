@@ -17,10 +17,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of the smallest id of each group of near copies; rows of null id stay."""
-    found = minhash.near_duplicates(docs)
-    gone = found.where("not kept").select(F.col("doc_id").alias("copy_id")).distinct()
-    return docs.join(gone, docs["doc_id"] == gone["copy_id"], "left_anti")
+    """One row of each group of near copies, that of the smallest id; other texts of its id and empty texts stay."""
+    return minhash.distinct_documents(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -30,20 +30,37 @@ def _plain_role(c: Column) -> Column:
     return unescape(F.replace(c, F.lit("&#10;"), F.lit("\n")))
 
 
+def _cuts(t: DataFrame, budget: int, history: int) -> DataFrame:
+    """(conv_id, number, first): the position of each window's first turn, from the turns' prefix sums."""
+    system = F.coalesce(F.max(F.when(F.col("is_system"), F.col("tokens"))), F.lit(0))
+    sums = t.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("pos", "upto", "tokens"))).alias("turns"), system.alias("system"))
+    span = budget - F.greatest(F.lit(history), F.col("system"))
+    zero = F.struct(F.lit(0).cast("bigint").alias("from"), F.array().cast("array<int>").alias("firsts"))
+
+    def step(state: Column, turn: Column) -> Column:
+        room = F.when(F.size(state["firsts"]) > 1, span).otherwise(F.lit(budget))
+        fits = (F.size(state["firsts"]) > 0) & (turn["upto"] - state["from"] <= room)
+        begun = F.struct((turn["upto"] - turn["tokens"]).alias("from"), F.concat(state["firsts"], F.array(turn["pos"])).alias("firsts"))
+        return F.when(fits, state).otherwise(begun)
+
+    found = sums.select("conv_id", F.aggregate("turns", zero, step)["firsts"].alias("firsts"))
+    return found.select("conv_id", F.posexplode("firsts").alias("number", "first")).withColumn("number", F.col("number") + 1)
+
+
 def windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> DataFrame:
-    """(conv_id, window, n_repeated, formatted, loss_spans) from rows (conv_id, turn, role, text).
+    """(conv_id, window, n_repeated, tokens, formatted, loss_spans) from rows (conv_id, turn, role, text).
 
-    A turn counts a token for each four characters as escaped and four for its marks. Windows hold at most ``budget``
-    tokens unless a single turn is longer than half of ``budget - history``; turns are never split. The first
-    ``n_repeated`` turns of a window were targets before: the first system turn, and turns of the window before it that
-    start within ``history`` tokens, the system turn's included. ``loss_spans`` (start, length in code points) cover
-    the texts of assistant targets.
+    A turn counts a token for each four characters as escaped and four for its marks; turns are never split. Windows are
+    filled greedily: the first with ``budget`` tokens, a later one with what the system turn or ``history``, whichever is
+    more, leaves. The first ``n_repeated`` turns of a window were targets before: the first system turn, and turns of the
+    window before it that start within ``history`` tokens of its end, the system turn's included, or within what the
+    window's own turns leave. So a window holds at most ``budget`` tokens, unless one turn and the system turn alone are
+    more. ``loss_spans`` (start, length in code points) cover the texts of assistant targets.
 
     Null roles and texts are empty, null turns come first and equal turns go by role, then text; repeated rows are
     turns of their own; rows of null conv_id form one conversation; other columns are ignored; an empty table gives no
     windows.
     """
-    half = (budget - history) // 2
     t = turns.select(
         "conv_id", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")
     )
@@ -64,26 +81,30 @@ def windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> D
             "system_no": F.sum(system.cast("int")).over(running),
         }
     )
-    t = t.withColumns({"from": F.col("upto") - F.col("tokens"), "cell": F.floor((F.col("upto") - 1) / half)})
     t = t.withColumn("is_system", system & (F.col("system_no") == 1))
+    firsts = _cuts(t, budget, history).withColumnRenamed("conv_id", "c")
+    t = t.join(firsts, F.col("conv_id").eqNullSafe(F.col("c")) & (F.col("pos") == F.col("first")), "left")
     whole = Window.partitionBy("conv_id")
-    t = t.withColumn("window", F.dense_rank().over(whole.orderBy("cell")))
+    t = t.withColumn("window", F.max("number").over(whole.orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)))
     t = t.withColumns(
         {
+            "from": F.col("upto") - F.col("tokens"),
             "last": F.max("window").over(whole),
             "system_tokens": F.coalesce(F.max(F.when(F.col("is_system"), F.col("tokens"))).over(whole), F.lit(0)),
-            "until": F.max("upto").over(Window.partitionBy("conv_id", "window")),
+            "until": F.max("upto").over(whole.orderBy("window").rangeBetween(0, 0)),
+            "next": F.max("upto").over(whole.orderBy("window").rangeBetween(1, 1)),
         }
     )
     follows = F.col("window") < F.col("last")
-    near = F.col("until") - F.col("from") <= history - F.col("system_tokens")
+    room = F.least(F.lit(history), budget - (F.col("next") - F.col("until")))
+    near = F.col("until") - F.col("from") <= room - F.col("system_tokens")
     again = (
         F.when(F.col("is_system") & follows, F.sequence(F.col("window") + 1, F.col("last")))
         .when(~F.col("is_system") & follows & near, F.array(F.col("window") + 1))
         .otherwise(F.array().cast("array<int>"))
     )
     placed = t.select(
-        "conv_id", "pos", "role", "head", "rest", F.col("window").alias("home"), F.explode(F.concat(F.array("window"), again)).alias("window")
+        "conv_id", "pos", "role", "head", "rest", "tokens", F.col("window").alias("home"), F.explode(F.concat(F.array("window"), again)).alias("window")
     )
     inside = Window.partitionBy("conv_id", "window").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
     size = F.length("rest")
@@ -92,10 +113,11 @@ def windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> D
     span = F.when(learnt, F.struct((F.col("end") - size).cast("int").alias("start"), (size - len(END) - 1).cast("int").alias("length")))
     rows = placed.groupBy("conv_id", "window").agg(
         F.sum((F.col("home") < F.col("window")).cast("int")).cast("int").alias("n_repeated"),
+        F.sum("tokens").alias("tokens"),
         F.sort_array(F.collect_list(F.struct("pos", F.concat("head", "rest").alias("piece"), span.alias("span")))).alias("p"),
     )
     return rows.select(
-        "conv_id", "window", "n_repeated",
+        "conv_id", "window", "n_repeated", "tokens",
         F.array_join(F.transform("p", lambda x: x["piece"]), "").alias("formatted"),
         F.filter(F.transform("p", lambda x: x["span"]), lambda x: x.isNotNull()).alias("loss_spans"),
     )

@@ -21,17 +21,24 @@ placed as (
   select *, row_number() over w pos, sum(tokens) over (w rows unbounded preceding) upto,
     sum((role = 'system')::int) over (w rows unbounded preceding) systems
   from counted window w as (partition by conv_id order by turn nulls first, role, text)),
-celled as (
-  select *, upto - tokens begun, (upto - 1)::bigint // 768 cell, role = 'system' and systems = 1 first_system from placed),
-numbered as (select *, dense_rank() over (partition by conv_id order by cell) win from celled),
+sized as (
+  select *, upto - tokens begun, role = 'system' and systems = 1 first_system,
+    coalesce(max(case when role = 'system' and systems = 1 then tokens end) over (partition by conv_id), 0) system_tokens from placed),
+filled as (
+  with recursive f(conv_id, pos, win, start) as (
+    select conv_id, 1::bigint, 1, 0::hugeint from sized where pos = 1
+    union all
+    select s.conv_id, s.pos, case when fits then win else win + 1 end, case when fits then start else s.begun end
+    from (select s.*, f.win, f.start, s.upto - f.start <= case when f.win = 1 then 2048 else 2048 - greatest(512, s.system_tokens) end fits
+          from f join sized s on s.conv_id = f.conv_id and s.pos = f.pos + 1) s)
+  select s.*, win from f join sized s using (conv_id, pos)),
+ends as (select conv_id, win, max(upto) until from filled group by 1, 2),
 known as (
-  select *, max(win) over (partition by conv_id) last,
-    coalesce(max(case when first_system then tokens end) over (partition by conv_id), 0) system_tokens,
-    max(upto) over (partition by conv_id, win) until
-  from numbered),
+  select f.*, e.until, n.until next, max(f.win) over (partition by f.conv_id) last
+  from filled f join ends e on e.conv_id = f.conv_id and e.win = f.win left join ends n on n.conv_id = f.conv_id and n.win = f.win + 1),
 repeats as (
   select *, case when win = last then 0 when first_system then last - win
-    when until - begun <= 512 - system_tokens then 1 else 0 end again from known)
+    when until - begun <= least(512, 2048 - (next - until)) - system_tokens then 1 else 0 end again from known)
 select conv_id, count(*)::bigint n_turns,
   sha256(string_agg(role || chr(10) || text || chr(10), '' order by pos)) turns_sha256,
   sum(case when role = 'assistant' then length(text) else 0 end)::bigint loss_chars,

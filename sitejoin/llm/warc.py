@@ -9,6 +9,7 @@ from collections.abc import Iterator
 
 import pandas as pd
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -125,7 +126,8 @@ def write(pages: DataFrame) -> DataFrame:
 
     Of pages with equal payloads of 100 bytes or more, that of the smallest page_id is a response and the others
     revisit it; pages of null id can revisit, but are never revisited. Repeated rows of the smallest id are each a
-    response. Null html is an empty payload, a null url has no target header.
+    response. Null html is an empty payload, a null url has no target header; a record of a null id has no record id.
+    A path is made of the number of its task and that of the archive within it, so no two archives share one.
     """
     p = pages.select(F.col("page_id").cast("bigint"), "url", F.coalesce("html", F.lit("")).alias("html"))
     p = p.withColumn("digest", F.sha2(F.encode("html", "UTF-8"), 256))
@@ -135,17 +137,18 @@ def write(pages: DataFrame) -> DataFrame:
     p = p.withColumn("refers_to", F.expr("case when page_id <=> first then null else first end")).drop("first")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        part, size, k = [], 0, 0
+        part, size, k, task = [], 0, 0, TaskContext.get().partitionId()
+        path = lambda: f"{task:06d}-{k:05d}.warc.zst"
         for b in batches:
             for i, url, html, digest, to in zip(b["page_id"], b["url"], b["html"], b["digest"], b["refers_to"]):
                 i, to = (None if pd.isna(x) else int(x) for x in (i, to))
                 part.append(record("response" if to is None else "revisit", i, url, html.encode(), digest, to))
                 size += len(part[-1])
                 if size >= 2 * ARCHIVE_BYTES:
-                    yield pd.DataFrame({"path": [f"{k:05d}.warc.zst"], "content": [archive(part)]})
+                    yield pd.DataFrame({"path": [path()], "content": [archive(part)]})
                     part, size, k = [], 0, k + 1
         if part:
-            yield pd.DataFrame({"path": [f"{k:05d}.warc.zst"], "content": [archive(part)]})
+            yield pd.DataFrame({"path": [path()], "content": [archive(part)]})
 
     p = p.select("page_id", "url", "html", "digest", "refers_to")
     return table(p.mapInPandas(run, "path string, content binary"), "archives")

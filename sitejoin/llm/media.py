@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitejoin.llm.common import by_value
+from sitejoin.llm.common import Scratch, by_value, table
 
 by_value(__name__)
 
@@ -135,6 +135,13 @@ def _table(packet: bytes) -> bytes:
     return section[8:-4]
 
 
+def _first(packets: np.ndarray, pid: np.ndarray, wanted: int) -> bytes:
+    """The first program table of a stream of packets."""
+    if not len(at := np.flatnonzero(pid == wanted)):
+        raise ValueError(f"no program table in stream {wanted}")
+    return _table(packets[at[0]].tobytes())
+
+
 def demux(media: bytes) -> Stream:
     """Parse program tables, check continuity counters and reassemble the elementary stream's packets."""
     if len(media) % PACKET:
@@ -146,9 +153,9 @@ def demux(media: bytes) -> Stream:
     s = Stream(packets=len(p))
     if not len(p):
         return s
-    pat = _table(p[np.flatnonzero(pid == PAT_PID)[0]].tobytes())
+    pat = _first(p, pid, PAT_PID)
     s.program, tables = int.from_bytes(pat[:2], "big"), int.from_bytes(pat[2:4], "big") & 0x1FFF
-    pmt = _table(p[np.flatnonzero(pid == tables)[0]].tobytes())
+    pmt = _first(p, pid, tables)
     at = 4 + (int.from_bytes(pmt[2:4], "big") & 0xFFF)
     s.kind, s.pid = pmt[at], int.from_bytes(pmt[at + 1 : at + 3], "big") & 0x1FFF
     for k in (PAT_PID, tables, s.pid):
@@ -213,24 +220,26 @@ def unpack(media: DataFrame) -> DataFrame:
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """What ``unpack(pack(docs))`` holds, as digests made in the task that stores and reads each stream.
+    """(doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature) of stored streams.
 
-    Null texts are empty: one unit of 192 blanks. Texts are whole; rows are handled one by one, so repeated rows repeat
-    and equal texts give equal values; an empty table gives no rows. A stream lives in memory only: some 1.03 times
-    the text and two packets of tables for each eight units.
+    The streams are written as a media column in the shared folder and read back from there, then deleted. Null texts
+    are empty: one unit of 192 blanks. Texts are whole; rows are handled one by one, so repeated rows repeat and equal
+    texts give equal values; an empty table gives no rows. A stream takes some 1.03 times the text and two packets of
+    tables for each eight units, before the column's compression.
     """
+    scratch = Scratch(docs.sparkSession)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        names = ["n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+        names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
         for b in batches:
             rows = []
-            for text in b["text"]:
-                n, raw = padded(text)
-                media = mux(raw)
+            for media in b["media"]:
                 s = demux(media)
                 back = s.payload()
-                rows.append((n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(media), hashlib.sha256(media).hexdigest(), s.feature()))
-            yield pd.DataFrame(rows, columns=names).assign(doc_id=b["doc_id"].values)
+                rows.append((len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(media), hashlib.sha256(media).hexdigest(), s.feature()))
+            yield pd.DataFrame(rows, columns=names).assign(doc_id=b["doc_id"].values, n_bytes=b["n_bytes"].values)
 
-    kinds = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInPandas(run, f"doc_id long, {kinds}")
+    kinds = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    found = table(scratch.table(pack(docs), "media").mapInPandas(run, kinds), "media_digests")
+    scratch.drop()
+    return found

@@ -139,6 +139,8 @@ def test_streams(docs):
     del bad[188 * 4 : 188 * 5]
     with pytest.raises(ValueError, match="continuity"):
         media.demux(bytes(bad))
+    with pytest.raises(ValueError, match="no program table"):
+        media.demux(media.mux(bytes(1920))[188 * 2 :])
     rows = {r["doc_id"]: r for r in media.digests(docs).collect()}
     assert rows[3]["n_bytes"] == 0 and rows[3]["payload_bytes"] == 192 and rows[3]["payload_sha256"] == hashlib.sha256(b" " * 192).hexdigest()
     assert rows[3]["tail_crc32"] == zlib.crc32(b" " * 16) and media.unpack(media.pack(empty(docs))).count() == 0
@@ -197,6 +199,10 @@ def test_warc(spark):
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string, digest int")
     got = sorted(((r["page_id"] or 0), r["record_type"], r["refers_to"], r["payload_bytes"]) for r in warc.read(warc.write(pages)).collect())
     assert got == [(0, "revisit", 3, 100), (3, "response", None, 100), (3, "response", None, 100), (5, "revisit", 3, 100), (7, "response", None, 0), (8, "response", None, 5), (9, "response", None, 5)]
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    paths = [r["path"] for r in warc.write(pages).collect()]
+    spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert len(paths) == len(set(paths)) > 1
     records = [warc.record("response", i, "u", (f"text {i} " * 50).encode(), hashlib.sha256((f"text {i} " * 50).encode()).hexdigest(), None) for i in range(64)]
     data = warc.archive(records)
     assert [r for _, r in warc.frames(data)] == records
@@ -329,7 +335,7 @@ def test_marginals_match_brute_force():
 
 
 def test_chat_windows(spark):
-    rows = [(1, k, "system" if not k else "user" if k % 2 else "assistant", f"turn {k} & <|im_end|> " * 15) for k in range(30)]
+    rows = [(1, k, "system" if not k else "user" if k % 2 else "assistant", f"turn {k} & <|im_end|> " * 15) for k in range(60)]
     rows += [(2, 0, None, None), (2, 0, None, None), (None, 1, "assistant", "x\n\ny"), (3, 5, "a\nb", "&lt;|")]
     turns = spark.createDataFrame([(*r, "e") for r in rows], "conv_id bigint, turn bigint, role string, text string, window string")
     got = {r["conv_id"]: r for r in chat.digests(chat.windows(turns)).collect()}
@@ -343,6 +349,23 @@ def test_chat_windows(spark):
     assert chat.windows(turns.where("turn = 99")).count() == 0
 
 
+def test_chat_budget(spark):
+    """Token counts of turns as (system, others); every window keeps to the budget, and most fill half of it."""
+    rng, rows = random.Random(3), []
+    shape = {1: [700, 69, 768, 767], 2: [4, *[rng.randrange(5, 400) for _ in range(200)]], 3: [600, *[rng.randrange(5, 1400) for _ in range(100)]]}
+    shape |= {4: [100, 3000, 50, 1948, 1900, 60], 5: [2500, 10, 10]}
+    for conv, sizes in shape.items():
+        rows += [(conv, k, "system" if not k else "user" if k % 2 else "assistant", "x" * 4 * (n - 4)) for k, n in enumerate(sizes)]
+    got = chat.windows(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")).collect()
+    for conv, sizes in shape.items():
+        own = [r["tokens"] for r in got if r["conv_id"] == conv]
+        most = max(2048, *(sizes[0] + n for n in sizes[1:]))
+        assert max(own) <= (2048 if conv < 4 else most)
+        if conv == 2:
+            assert sorted(own)[1] > 1024
+    assert [r["tokens"] for r in sorted(got, key=lambda r: r["window"]) if r["conv_id"] == 4] == [100, 3100, 150, 2048, 2000, 160]
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
@@ -356,4 +379,4 @@ def test_pipeline(spark):
             keep = {r["doc_id"] for r in minhash.near_duplicates(now).collect() if r["kept"]}
             assert {r["doc_id"] for r in then.select("doc_id").collect()} == keep
         now = then
-    assert set(corpus_pipeline.run(spark, SF).columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"}
+    assert set(corpus_pipeline.run(spark, SF).columns) == {"doc_id", "ids", "n_tokens", "ids_sha256", "decoded_sha256"}

@@ -146,17 +146,48 @@ def test_streams(docs):
     assert rows[3]["tail_crc32"] == zlib.crc32(b" " * 16) and media.unpack(media.pack(empty(docs))).count() == 0
 
 
+def _best(rows, every=50, k=5):
+    """Brute force over (vec_id, vector) rows; repeated ids ask once, with their smallest vector."""
+    wide = max((len(v) for _, v in rows), default=0)
+    x = np.array([[math.floor(256 * float(np.float32(c))) for c in v] + [0] * (wide - len(v)) for _, v in rows], float).reshape(len(rows), wide)
+    ids, want = np.array([i for i, _ in rows]), set()
+    for q in sorted({i for i in ids.tolist() if i % every == 0}):
+        own = min((v, n) for n, (i, v) in enumerate(rows) if i == q)[1]
+        s = x @ x[own]
+        best = sorted((-int(s[j]), i) for j, i in enumerate(ids.tolist()) if i != q)[:k]
+        want |= {(q, r + 1, i, -sc) for r, (sc, i) in enumerate(best)}
+    return want
+
+
 def test_top_k(spark):
     rng = np.random.default_rng(3)
     rows = [(i, [float(x) for x in rng.normal(size=8).round(2)]) for i in range(300)] + [(1000 + i, [0.5] * 8) for i in range(40)]
     bad = [(400, None), (450, [float("nan")] * 8), (500, [float("inf")] * 8), (550, [None] * 8), (None, [1.0] * 8)]
-    got = topk.top_k(spark.createDataFrame([(i, v, 1) for i, v in rows + bad], "vec_id bigint, embedding array<float>, part int"), tree_rows=50).collect()
-    x = {i: np.floor(np.array(v, np.float32).astype(float) * 256).astype(int) for i, v in rows}
-    want = set()
-    for q in (i for i in x if i % 50 == 0):
-        best = sorted((-int(x[q] @ x[i]), i) for i in x if i != q)[:5]
-        want |= {(q, k + 1, i, -s) for k, (s, i) in enumerate(best)}
-    assert {(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in got} == want
+    shape = "vec_id bigint, embedding array<float>, part int"
+    got = topk.top_k(spark.createDataFrame([(i, v, 1) for i, v in rows + bad], shape), tree_rows=50).collect()
+    assert {(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in got} == _best(rows)
+
+
+def test_top_k_odd_tables(spark):
+    shape, answer = "vec_id bigint, embedding array<float>", lambda d: {tuple(r) for r in topk.top_k(d).collect()}
+    for rows in ([], [(0, []), (1, []), (50, [])], [(0, [1.0]), (1, [2.0, 3.0]), (1, [2.0, 3.0]), (50, []), (2, [0.5, -1.0, 0.25])], [(0, [1.0])]):
+        assert answer(spark.createDataFrame(rows, shape)) == _best(rows)
+    with pytest.raises(ValueError, match="too large"):
+        topk.top_k(spark.createDataFrame([(0, [1e9]), (1, [1.0])], shape))
+
+
+def test_top_k_prunes_clusters(spark):
+    """Clustered vectors: most products are never computed. Vectors without clusters: each one once and no more."""
+    rng = np.random.default_rng(4)
+    centres = rng.normal(size=(24, 16)) * 4
+    close = [(i, (centres[i % 24] + 0.05 * rng.normal(size=16)).tolist()) for i in range(3000)]
+    loose = [(i, rng.normal(size=64).tolist()) for i in range(1500)]
+    for rows, least, most in ((close, 0.0, 0.4), (loose, 0.5, 1.0)):
+        got, counts = topk._top_k(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>"), 5, 50, 250)
+        assert {tuple(r) for r in got.collect()} == _best(rows)
+        queries = len([1 for i, _ in rows if i % 50 == 0])
+        computed, met = counts.first()
+        assert least < computed / (queries * len(rows)) <= most and met <= queries * len(rows)
 
 
 def test_language_model(docs):

@@ -1,9 +1,10 @@
 """Language-model scoring with an Elias-Fano n-gram trie.
 
-The corpus is cut into blocks of whole documents. Words and word pairs of a block go to shards by their hashes, so a
-frequent one has one entry for each block and no shard grows with its frequency. A shard sums the entries, builds its
-part of the trie, looks up every block's entries in it and sends the answers back in the order they came. No vocabulary,
-trie or count is gathered on the driver, which sees three sums.
+The corpus is cut into blocks of whole documents. Words of a block go to shards by their hashes, which count them and
+give each a number of its own; then pairs of such numbers go to shards by theirs. A frequent one has one entry for each
+block, so no shard grows with its frequency. A shard of pairs sums the entries, builds its part of the trie, looks up
+every block's entries in it and sends the answers back in the order they came. No vocabulary, trie or count is gathered
+on the driver, which sees three sums.
 """
 
 from __future__ import annotations
@@ -17,19 +18,19 @@ from itertools import count
 
 import numpy as np
 import pandas as pd
-import xxhash
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitejoin.llm.common import by_value, table
+from sitejoin.llm.common import Scratch, by_value, release, table
 
 by_value(__name__)
 
 BLOCK_TOKENS, BLOCKS_A_SHARD, PRIOR, HELD, FOLDS = 750_000, 3, 50.0, 2, 7
-START, END = 0xFFFFFFFF, 0xFFFFFFFE
-#: log10 of relative frequencies from -12 to 0 in 255 steps; code 0 is for pairs that training lacks.
+#: The number of a document's begin as a context and of its end as a word; words have numbers from 1 on.
+EDGE = 0
+#: log10 of probabilities from -12 to 0 in 255 steps; code 0 is for pairs that training lacks.
 LOWEST, STEPS = -12.0, 254
 
 
@@ -111,26 +112,36 @@ class EliasFano:
         return a
 
 
+def starts(keys: np.ndarray) -> np.ndarray:
+    """Positions at which the context of sorted keys changes."""
+    return np.flatnonzero(np.append(True, keys[1:] >> np.uint64(32) != keys[:-1] >> np.uint64(32))) if len(keys) else np.zeros(0, int)
+
+
 class Trie:
-    """Contexts, pointers and successors as Elias-Fano levels, and a quantised probability for each successor."""
+    """Two levels of Elias-Fano sequences with quantised smoothed probabilities.
+
+    The first holds words as contexts, each with its own probability, its back-off weight and a pointer; the second
+    their successors, stored relative to the context's rank, with the probability after it.
+    """
 
-    def __init__(self, contexts: EliasFano, pointers: EliasFano, successors: EliasFano, codes: np.ndarray):
-        self.contexts, self.pointers, self.successors, self.codes = contexts, pointers, successors, codes
+    def __init__(self, contexts: EliasFano, pointers: EliasFano, successors: EliasFano, codes: np.ndarray, singles: np.ndarray, weights: np.ndarray):
+        self.contexts, self.pointers, self.successors, self.codes, self.singles, self.weights = contexts, pointers, successors, codes, singles, weights
 
     @classmethod
-    def build(cls, keys: np.ndarray, codes: np.ndarray) -> "Trie":
-        """From sorted distinct keys (context << 32 | word); a successor is stored relative to its context's rank."""
-        first = np.flatnonzero(np.append(True, keys[1:] >> np.uint64(32) != keys[:-1] >> np.uint64(32))) if len(keys) else np.zeros(0, int)
+    def build(cls, keys: np.ndarray, codes: np.ndarray, singles: np.ndarray, weights: np.ndarray) -> "Trie":
+        """From sorted distinct keys (context << 32 | word), and codes for each of them and each distinct context."""
+        first = starts(keys)
         rank = np.repeat(np.arange(len(first)), np.diff(np.append(first, len(keys))))
         relative = rank.astype(np.uint64) << np.uint64(32) | keys & np.uint64(0xFFFFFFFF)
         ef = EliasFano.encode
-        return cls(ef(keys[first] >> np.uint64(32)), ef(np.append(first, len(keys))), ef(relative), codes.astype(np.uint8))
+        return cls(ef(keys[first] >> np.uint64(32)), ef(np.append(first, len(keys))), ef(relative), *(c.astype(np.uint8) for c in (codes, singles, weights)))
 
     def save(self, path: str) -> None:
         with open(path, "wb") as f:
             for level in (self.contexts, self.pointers, self.successors):
                 f.write(level.to_bytes())
-            f.write(self.codes.tobytes())
+            for codes in (self.codes, self.singles, self.weights):
+                f.write(codes.tobytes())
 
     @classmethod
     def open(cls, path: str) -> "Trie":
@@ -140,7 +151,8 @@ class Trie:
             level, size = EliasFano.view(data[at:])
             levels.append(level)
             at += size
-        return cls(*levels, data[at : at + levels[2].n])
+        cuts = np.cumsum([at, levels[2].n, levels[0].n, levels[0].n])
+        return cls(*levels, *(data[x:y] for x, y in zip(cuts, cuts[1:])))
 
     def lookup(self, keys: np.ndarray) -> np.ndarray:
         """Codes of keys, 0 where the trie lacks one."""
@@ -161,9 +173,8 @@ class Trie:
         return out
 
 
-def quantise(frequency: np.ndarray) -> np.ndarray:
-    with np.errstate(divide="ignore"):
-        return 1 + np.clip(np.rint((np.log10(frequency) / LOWEST) * STEPS), 0, STEPS).astype(np.uint8)
+def quantise(p: np.ndarray) -> np.ndarray:
+    return 1 + np.clip(np.rint((np.log10(p) / LOWEST) * STEPS), 0, STEPS).astype(np.uint8)
 
 
 def restore(code: np.ndarray) -> np.ndarray:
@@ -265,12 +276,11 @@ class Block:
         context = np.append(-1, word[:-1]) if len(word) else word
         return context, word, doc
 
-    def pairs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Distinct keys, the key number of each token, each token's document."""
-        h = np.fromiter((xxhash.xxh32_intdigest(w) for w in self.words), np.uint64, len(self.words))
+    def pairs(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct keys of corpus-wide word numbers, the key number of each token, each token's document."""
         context, word, doc = self.laid_out()
-        name = lambda x, none: np.append(h, np.uint64(none))[x]
-        keys, at = np.unique(name(context, START) << np.uint64(32) | name(word, END), return_inverse=True)
+        name = np.append(numbers.astype(np.uint64), np.uint64(EDGE))
+        keys, at = np.unique(name[context] << np.uint64(32) | name[word], return_inverse=True)
         return keys, at, doc
 
 
@@ -289,8 +299,12 @@ def _word_parts(shards: int):
     return run
 
 
-def _sum_words(rows: pd.DataFrame) -> pd.DataFrame:
-    """Corpus counts of a shard's words, block by block in the order they came."""
+def _sum_words(shards: int):
+    return lambda rows: _summed(rows, shards)
+
+
+def _summed(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
+    """Corpus counts and numbers of a shard's words, block by block in the order they came."""
     number: dict[bytes, int] = {}
     places = []
     for blob in rows["words"]:
@@ -302,41 +316,91 @@ def _sum_words(rows: pd.DataFrame) -> pd.DataFrame:
     total = np.zeros(len(number), np.int64)
     for at, counts in zip(places, rows["counts"]):
         np.add.at(total, at, np.frombuffer(counts, np.uint32))
-    answers = [total[at].tobytes() for at in places]
+    shard = int(rows["shard"].iat[0])
+    if len(number) and (len(number) - 1) * shards + shard + 1 >= 1 << 32:
+        raise ValueError("more words than numbers of 32 bits")
+    answers = [_pack(np.stack([total[at], at * shards + shard + 1])) for at in places]
     known = [int((total > 0).sum())] + [0] * (len(rows) - 1)
-    return pd.DataFrame({"block": rows["block"], "kind": 0, "shard": rows["shard"], "at": rows["at"], "answer": answers, "known": known})
+    return pd.DataFrame({"block": rows["block"], "at": [_pack(np.frombuffer(a, np.uint32)) for a in rows["at"]], "answer": answers, "known": known})
 
 
-def _pair_parts(shards: int):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            for r in b.itertuples():
-                block = Block.of(r.words, r.held, r.sizes, r.tokens)
-                keys, at, doc = block.pairs()
-                counts = np.bincount(at[~block.held[doc]], minlength=len(keys))
-                shard, out = (_mix(keys) % np.uint64(shards)).astype(np.int64), []
-                order = np.argsort(shard, kind="stable")
-                for part in np.split(order, np.flatnonzero(np.diff(shard[order])) + 1) if len(order) else []:
-                    small = counts[part].astype(np.uint32)
-                    out.append((int(shard[part[0]]), r.block, EliasFano.encode(keys[part]).to_bytes(), zlib.compress(small.tobytes(), 1)))
-                yield pd.DataFrame(out, columns=["shard", "block", "keys", "counts"])
+def _pack(values: np.ndarray) -> bytes:
+    """Integers of up to 40 bits in byte planes, compressed."""
+    planes = np.ascontiguousarray(values.ravel().astype(np.int64).view(np.uint8).reshape(-1, 8)[:, :5].T)
+    return zstandard.ZstdCompressor(level=1).compress(planes.tobytes())
+
+
+def _unpack(raw: bytes) -> np.ndarray:
+    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), np.uint8).reshape(5, -1)
+    out = np.zeros((planes.shape[1], 8), np.uint8)
+    out[:, :5] = planes.T
+    return out.view(np.int64).ravel()
+
+
+def _named(block: Block, answers: pd.DataFrame, train_docs: int) -> tuple[np.ndarray, np.ndarray]:
+    """Corpus counts and numbers of a block's words; the last entry is a document's edge."""
+    counts, numbers = np.zeros(len(block.words) + 1, np.int64), np.zeros(len(block.words) + 1, np.int64)
+    counts[-1] = train_docs
+    for at, answer in zip(answers["at"], answers["answer"]):
+        got = _unpack(answer)
+        half = len(got) // 2
+        at = _unpack(at)
+        counts[at], numbers[at] = got[:half], got[half:]
+    return counts, numbers[:-1]
+
+
+def _opened(left: pd.DataFrame) -> tuple[object, Block]:
+    r = next(left.itertuples())
+    return r, Block.of(r.words, list(r.held), r.sizes, r.tokens)
+
+
+def _dealt(keys: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of keys by shard, and where each shard begins in it."""
+    shard = (_mix(keys) % np.uint64(shards)).astype(np.int64)
+    order = np.argsort(shard, kind="stable")
+    return order, np.searchsorted(shard[order], np.arange(shards + 1))
+
+
+def _pair_parts(shards: int, total: int, distinct: int, train_docs: int):
+    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        """A block's pairs for each shard: their counts, the words' add-one levels, and the contexts' counts."""
+        r, block = _opened(left)
+        counts, numbers = _named(block, right, train_docs)
+        context, word, _ = block.laid_out()
+        keys, at, doc = block.pairs(numbers)
+        own = np.bincount(at[~block.held[doc]], minlength=len(keys))
+        single, above = np.zeros(len(keys), np.uint8), np.zeros(len(keys), np.int64)
+        single[at] = quantise((counts + 1) / (total + distinct + 1))[word]
+        above[at] = counts[context]
+        order, cuts = _dealt(keys, shards)
+        out = []
+        for k in np.flatnonzero(np.diff(cuts)).tolist():
+            part = order[cuts[k] : cuts[k + 1]]
+            blobs = zlib.compress(own[part].astype(np.uint32).tobytes(), 1), zlib.compress(single[part].tobytes(), 1)
+            out.append((k, r.block, EliasFano.encode(keys[part]).to_bytes(), *blobs, _pack(above[part][starts(keys[part])])))
+        return pd.DataFrame(out, columns=["shard", "block", "keys", "counts", "singles", "above"])
 
     return run
 
 
-def _trie_answers(total: int):
+def _trie_answers(total: int, distinct: int, prior: float):
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         """Build a shard's trie, map its file and answer each block's keys in their order."""
         asked = [EliasFano.view(np.frombuffer(k, np.uint8))[0].decode() for k in rows["keys"]]
-        counts = np.concatenate([np.frombuffer(zlib.decompress(c), np.uint32) for c in rows["counts"]]).astype(np.int64)
+        read = lambda name, kind: np.concatenate([np.frombuffer(zlib.decompress(c), kind) for c in rows[name]])
+        counts, singles = read("counts", np.uint32).astype(np.int64), read("singles", np.uint8)
+        runs = [(k, starts(k)) for k in asked]
+        above = np.concatenate([np.repeat(_unpack(a), np.diff(np.append(f, len(k)))) for a, (k, f) in zip(rows["above"], runs)])
         every = np.concatenate(asked)
-        seen = counts > 0
-        every, counts = every[seen], counts[seen]
-        order = np.argsort(every, kind="stable")
+        seen = np.flatnonzero(counts > 0)
+        order = seen[np.argsort(every[seen], kind="stable")]
         every, counts = every[order], counts[order]
         first = np.flatnonzero(np.append(True, every[1:] != every[:-1])) if len(every) else np.zeros(0, int)
         sums = np.add.reduceat(counts, first) if len(first) else counts
-        built = Trie.build(every[first], quantise(sums / max(1, total)))
+        keys, single, context = every[first], restore(singles[order][first]), above[order][first]
+        smooth = np.minimum((sums + prior * single) / (context + prior), 1.0)
+        f = context[starts(keys)]
+        built = Trie.build(keys, quantise(smooth), quantise((f + 1) / (total + distinct + 1)), quantise(prior / (f + prior)))
         file, path = tempfile.mkstemp(suffix=".trie")
         os.close(file)
         try:
@@ -345,32 +409,25 @@ def _trie_answers(total: int):
             answers = [zlib.compress(trie.lookup(k).tobytes(), 1) for k in asked]
         finally:
             os.unlink(path)
-        return pd.DataFrame({"block": rows["block"], "kind": 1, "shard": rows["shard"], "at": b"", "answer": answers, "known": 0})
+        return pd.DataFrame({"block": rows["block"], "shard": rows["shard"], "answer": answers})
 
     return run
 
 
 def _scores(shards: int, total: int, distinct: int, train_docs: int, prior: float):
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        r = next(left.itertuples())
-        block = Block.of(r.words, list(r.held), r.sizes, r.tokens)
-        counts = np.zeros(len(block.words) + 1, np.int64)
-        counts[-1] = train_docs  # of a document's end, and of its begin as a context
-        keys, at, doc = block.pairs()
-        shard = (_mix(keys) % np.uint64(shards)).astype(np.int64)
-        order = np.argsort(shard, kind="stable")
-        starts = np.searchsorted(shard[order], np.arange(shards + 1))
+        r, block = _opened(left)
+        single_rows = right["shard"].isna()
+        counts, numbers = _named(block, right[single_rows], train_docs)
+        keys, at, doc = block.pairs(numbers)
+        order, cuts = _dealt(keys, shards)
         codes = np.zeros(len(keys), np.uint8)
-        for a in right.itertuples():
-            if a.kind == 0:
-                counts[np.frombuffer(a.at, np.uint32)] = np.frombuffer(a.answer, np.int64)
-            else:
-                codes[order[starts[a.shard] : starts[a.shard + 1]]] = np.frombuffer(zlib.decompress(a.answer), np.uint8)
+        for k, answer in zip(right["shard"][~single_rows].astype(int), right["answer"][~single_rows]):
+            codes[order[cuts[k] : cuts[k + 1]]] = np.frombuffer(zlib.decompress(answer), np.uint8)
         context, word, _ = block.laid_out()
         single = (counts + 1) / (total + distinct + 1)
-        joint = restore(codes)[at] * total
-        spread = counts[context] + prior
-        p = (joint + prior * single[word]) / np.maximum(spread, joint + prior)
+        # What the trie lacks backs off to the word alone.
+        p = np.where(codes[at] > 0, restore(codes)[at], prior / (counts[context] + prior) * single[word])
         n = len(block.sizes)
         add = lambda x: np.bincount(doc, weights=x, minlength=n)
         return pd.DataFrame(
@@ -389,27 +446,36 @@ def score(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, prior: float = PRIO
 
     Words are runs without ASCII white space, A-Z lower-cased; each text ends in one end token. Rows whose
     crc32(doc_id as text) mod 7 is 2 are held out, all others (null ids too) teach. ``base_score`` is the add-one unigram
-    score. ``score`` sums log10 of (f(u, w) + prior * p(w)) / (f(u) + prior), where p is the add-one level, f(u, w) the
-    pair's trained frequency as the trie holds it (8-bit codes of relative frequencies, within 3 %) and f(u) the
-    context's. Null and empty texts hold the end token only; repeated rows count as often as they appear; an empty
-    table gives no rows. Pairs are keyed by two 32-bit word hashes; words themselves are counted exactly.
+    score. ``score`` sums log10 of (f(u, w) + prior * p(w)) / (f(u) + prior), where p is the add-one level and f are
+    trained counts; of a trained pair the trie holds this probability in 8 bits (within 6 % of the exact one). Pairs that
+    training lacks back off to prior * p(w) / (f(u) + prior). Null and empty texts hold the end token only; repeated rows
+    count as often as they appear; an empty table gives no rows. Words have exact numbers, so no two share a count.
     """
-    held = table(blocks(docs, block_tokens), "blocks")
+    spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
+    held = scratch.table(blocks(docs, block_tokens), "blocks")
     n, total, train_docs = held.agg(F.count("*"), F.sum("train_tokens"), F.sum("train_docs")).first()
     total, train_docs = int(total or 0), int(train_docs or 0)
     shards = n // BLOCKS_A_SHARD + 1
-    words = held.select("block", "words", "held", "sizes", "tokens")
-    answer = "block long, kind int, shard long, at binary, answer binary, known long"
+    # A shard is a task, so that tasks keep their size when the input grows.
+    tasks = max(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    words = held.select("block", "doc_ids", "words", "held", "sizes", "tokens")
     parts = words.mapInPandas(_word_parts(shards), "shard long, block long, at binary, words binary, counts binary")
-    counted = table(parts.groupBy("shard").applyInPandas(_sum_words, answer), "words")
+    counted = parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_sum_words(shards), "block long, at binary, answer binary, known long")
+    counted = scratch.table(counted, "words")
+    release(spark)
     distinct = int(counted.agg(F.sum("known")).first()[0] or 0) + (train_docs > 0)
-    parts = words.mapInPandas(_pair_parts(shards), "shard long, block long, keys binary, counts binary")
-    answers = counted.unionByName(parts.groupBy("shard").applyInPandas(_trie_answers(total), answer))
-    return (
-        held.select("block", "doc_ids", "held", "sizes", "words", "tokens").groupBy("block")
-        .cogroup(answers.groupBy("block"))
-        .applyInPandas(
-            _scores(shards, total, distinct, train_docs, prior),
-            "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double",
-        )
-    )
+    parts = words.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(
+        _pair_parts(shards, total, distinct, train_docs), "shard long, block long, keys binary, counts binary, singles binary, above binary"
+    )
+    looked_up = parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_trie_answers(total, distinct, prior), "block long, shard long, answer binary")
+    looked_up = scratch.table(looked_up, "pairs")
+    release(spark)
+    answers = counted.select("block", F.lit(None).cast("long").alias("shard"), "at", "answer")
+    answers = answers.unionByName(looked_up.withColumn("at", F.lit(None).cast("binary")))
+    out = words.groupBy("block").cogroup(answers.groupBy("block")).applyInPandas(
+        _scores(shards, total, distinct, train_docs, prior),
+        "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double",
+    )
+    out = table(out, "scores")
+    scratch.drop()
+    return out

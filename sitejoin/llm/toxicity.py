@@ -10,7 +10,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from sitejoin.llm.common import by_value, id_text_crc
@@ -20,11 +20,14 @@ by_value(__name__)
 
 TOKEN = re.compile(r"\w+")
 PREFIXES = (4, 5, 6)
-#: At most so many labelled rows, those of the smallest hashes, teach the tagger.
-SAMPLE_ROWS = 6_000
+#: At most so many labelled rows and characters of them, those of the smallest hashes first, teach the tagger.
+SAMPLE_ROWS, SAMPLE_CHARS = 6_000, 100_000_000
 #: A feature is a seed if its odds of occurring in toxic rows are more than so many times those in clean rows, and its
 #: log-likelihood ratio is beyond what so many features of equal odds would reach by chance in one sample.
+#: Both were set beforehand (a clear effect, and one false seed in twenty samples) and not tuned on any rows.
 ODDS, CHANCE = 5.0, 0.05
+#: Words so near to a seed are its context; those of so many training windows have weights of their own.
+REACH, CONTEXT_WINDOWS = 2, 3
 
 
 def features(word: str) -> list[str]:
@@ -32,11 +35,24 @@ def features(word: str) -> list[str]:
     return [word, *(f"{word[:k]}*" for k in PREFIXES if len(word) > k)]
 
 
+def tokens(text: str) -> tuple[list[str], list[str]]:
+    """A text's words as they stand and lower-cased one by one, so that offsets are those of the text itself."""
+    words = TOKEN.findall(text)
+    return words, "\0".join(words).lower().split("\0") if words else []
+
+
+def context(words: list[str], low: list[str], n: int) -> list[str]:
+    """What tells one use of word ``n`` from another: the words around it, its shape and its ending."""
+    around = [f"{low[k]}@{'<' if k < n else '>'}" for k in range(max(0, n - REACH), min(len(low), n + REACH + 1)) if k != n]
+    shape = "A@" if words[n].isupper() else "Aa@" if words[n][:1].isupper() else "a@"
+    return [*around, shape, f"{low[n][-3:]}@$"]
+
+
 @dataclass
 class Tagger:
     """A two-state chain (other, toxic) with weights on features, their neighbours and the transitions."""
 
-    index: dict[str, int]  # feature -> row of weights
+    index: dict[str, int]  # feature -> row of weights; seeds, and with an @ the context of a seed
     own: np.ndarray  # toxic minus other, feature at the token
     near: np.ndarray  # the same, feature at the next or previous token
     bias: float
@@ -44,25 +60,21 @@ class Tagger:
     scale: tuple[float, float]  # of the document's logit
 
     def __post_init__(self):
-        self.heads = {f.rstrip("*")[:4] for f in self.index}
+        self.heads = {f.rstrip("*")[:4] for f in self.index if "@" not in f}
+
+    def found(self, words: list[str], low: list[str]) -> list[tuple[int, list[int]]]:
+        """(token number, feature rows) of the tokens that are seeds, with the rows of their contexts."""
+        index, heads, out = self.index, self.heads, []
+        for n, w in enumerate(low):
+            if w[:4] in heads and (rows := [index[f] for f in features(w) if f in index]):
+                out.append((n, rows + [index[f] for f in context(words, low, n) if f in index]))
+        return out
 
     def active(self, text: str) -> list[tuple[int, int, int, list[int]]]:
         """(token number, begin, end, feature rows) of tokens with a feature; the token count as a last entry."""
-        index = self.index
-        words = TOKEN.findall(text.lower())
-        heads = self.heads
-        hits = [i for i, w in enumerate(words) if w[:4] in heads and not index.keys().isdisjoint(features(w))]
-        if not hits:
-            return [(len(words), 0, 0, [])]
-        spots, wanted = [], iter([*hits, -1])
-        want = next(wanted)
-        low = text.lower()  # offsets are the text's own unless lower-casing changes its length
-        where = text if len(low) == len(text) else low
-        for n, m in enumerate(TOKEN.finditer(where)):
-            if n == want:
-                rows = [index[f] for f in features(m[0].lower()) if f in index]
-                spots.append((n, m.start(), m.end(), rows))
-                want = next(wanted)
+        words, low = tokens(text)
+        hits = dict(self.found(words, low))
+        spots = [(n, m.start(), m.end(), hits[n]) for n, m in enumerate(TOKEN.finditer(text)) if n in hits] if hits else []
         return [*spots, (len(words), 0, 0, [])]
 
     def potentials(self, spots: list[tuple[int, int, int, list[int]]]) -> tuple[list[int], np.ndarray]:
@@ -181,15 +193,17 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3)
     """Learn the tagger from labelled documents.
 
     A feature that occurs in toxic documents at far higher odds than in clean ones marks its tokens there, whatever the
-    share of toxic documents (see ``seeds``); these token labels teach the field by gradient ascent on its log-likelihood, and a logistic curve maps the sum of marginals
-    to the document's label. With no toxic or no clean row, scores are the share of toxic rows.
+    share of toxic documents (see ``seeds``). In clean documents the same tokens are labelled harmless, so that their
+    contexts tell one use from the other. These token labels teach the field by gradient ascent on its log-likelihood,
+    and a logistic curve maps the sum of marginals to the document's label. With no toxic or no clean row, scores are the
+    share of toxic rows.
     """
     kept = _distinct(texts)
     texts, toxic = [texts[i] for i in kept], [toxic[i] for i in kept]
     y = np.array([int(bool(t)) for t in toxic])
-    words = [TOKEN.findall((t or "").lower()) for t in texts]
+    cut_up = [tokens(t or "") for t in texts]
     bad, good = Counter(), Counter()
-    for ws, t in zip(words, y):
+    for (_, ws), t in zip(cut_up, y):
         (bad if t else good).update({f for w in set(ws) for f in features(w)})
     n1, n0 = int(y.sum()), int(len(y) - y.sum())
     base = math.log((n1 + 0.5) / (n0 + 0.5))
@@ -199,13 +213,17 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3)
     found = seeds(bad, good, n1, n0, smallest)
     if not found:
         return empty
-    index = {f: i for i, f in enumerate(sorted(found))}
+    tagger = Tagger({f: i for i, f in enumerate(sorted(found))}, np.zeros(0), np.zeros(0), -2.0, np.zeros((2, 2)), (base, 1.0))
+    uses = Counter(f for ws, low in cut_up for n, _ in tagger.found(ws, low) for f in set(context(ws, low, n)))
+    index = tagger.index | {f: len(found) + i for i, f in enumerate(sorted(f for f, c in uses.items() if c >= CONTEXT_WINDOWS))}
     tagger = Tagger(index, np.zeros(len(index)), np.zeros(len(index)), -2.0, np.zeros((2, 2)), (base, 1.0))
     # Chains as windows around seeds: within two tokens of one, and as many plain windows of clean documents.
     chains: list[tuple[list[list[int]], list[int]]] = []
-    for ws, t in zip(words, y):
-        rows = [[index[f] for f in features(w) if f in index] for w in ws]
-        hit = [i for i, r in enumerate(rows) if r]
+    for (ws, low), t in zip(cut_up, y):
+        hits = tagger.found(ws, low)
+        rows, hit = [[]] * len(ws), [n for n, _ in hits]
+        for n, r in hits:
+            rows[n] = r
         k = 0
         while k < len(hit):
             a = max(0, hit[k] - 2)
@@ -292,14 +310,16 @@ def _ascend(tagger: Tagger, chains: list[tuple[list[list[int]], list[int]]], rou
 def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Tagger:
     """Fit on at most ``rows`` labelled documents outside the held-out fold (crc32(doc_id as text) mod 5 = 0).
 
-    Rows with a null label or id and ids labelled twice in different ways are left out. The driver sees these rows'
-    texts only.
+    Rows with a null label or id and ids labelled twice in different ways are left out; of an id with several texts the
+    smallest is taken. The driver sees these rows' texts only, and no more than ``SAMPLE_CHARS`` of them.
     """
     y = labels.where("doc_id is not null and toxic is not null").where(id_text_crc(F.col("doc_id")) % 5 != 0)
     y = y.groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("most")).where("toxic = most")
     y = y.select("doc_id", F.col("toxic").cast("int")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    got = docs.select("doc_id", "text").join(F.broadcast(y), "doc_id").dropDuplicates(["doc_id"]).select("doc_id", "text", "toxic")
-    got = got.toPandas().sort_values("doc_id")
+    got = docs.select("doc_id", "text").join(F.broadcast(y), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.min("toxic").alias("toxic"))
+    # At most ``rows`` rows, so one window over all of them is bounded.
+    upto = F.sum(F.coalesce(F.length("text"), F.lit(0))).over(Window.orderBy(F.xxhash64("doc_id"), "doc_id"))
+    got = got.withColumn("upto", upto).where(F.col("upto") <= SAMPLE_CHARS).drop("upto").toPandas().sort_values("doc_id")
     return fit(got["text"].tolist(), got["toxic"].tolist())
 
 

@@ -201,10 +201,17 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3)
     kept = _distinct(texts)
     texts, toxic = [texts[i] for i in kept], [toxic[i] for i in kept]
     y = np.array([int(bool(t)) for t in toxic])
-    cut_up = [tokens(t or "") for t in texts]
+    # Texts are cut again in each pass, and only features of toxic rows are counted: little stays in the driver's memory.
+    held = lambda t: {f for w in set(tokens(t or "")[1]) for f in features(w)}
     bad, good = Counter(), Counter()
-    for (_, ws), t in zip(cut_up, y):
-        (bad if t else good).update({f for w in set(ws) for f in features(w)})
+    for text, t in zip(texts, y):
+        if t:
+            bad.update(held(text))
+    for f in [f for f, c in bad.items() if c < 2]:
+        del bad[f]
+    for text, t in zip(texts, y):
+        if not t:
+            good.update(bad.keys() & held(text))
     n1, n0 = int(y.sum()), int(len(y) - y.sum())
     base = math.log((n1 + 0.5) / (n0 + 0.5))
     empty = Tagger({}, np.zeros(0), np.zeros(0), -4.0, np.zeros((2, 2)), (base, 0.0))
@@ -214,12 +221,13 @@ def fit(texts: list[str], toxic: list[int], rounds: int = 60, smallest: int = 3)
     if not found:
         return empty
     tagger = Tagger({f: i for i, f in enumerate(sorted(found))}, np.zeros(0), np.zeros(0), -2.0, np.zeros((2, 2)), (base, 1.0))
-    uses = Counter(f for ws, low in cut_up for n, _ in tagger.found(ws, low) for f in set(context(ws, low, n)))
+    uses = Counter(f for ws, low in map(tokens, (t or "" for t in texts)) for n, _ in tagger.found(ws, low) for f in set(context(ws, low, n)))
     index = tagger.index | {f: len(found) + i for i, f in enumerate(sorted(f for f, c in uses.items() if c >= CONTEXT_WINDOWS))}
     tagger = Tagger(index, np.zeros(len(index)), np.zeros(len(index)), -2.0, np.zeros((2, 2)), (base, 1.0))
     # Chains as windows around seeds: within two tokens of one, and as many plain windows of clean documents.
     chains: list[tuple[list[list[int]], list[int]]] = []
-    for (ws, low), t in zip(cut_up, y):
+    for text, t in zip(texts, y):
+        ws, low = tokens(text or "")
         hits = tagger.found(ws, low)
         rows, hit = [[]] * len(ws), [n for n, _ in hits]
         for n, r in hits:

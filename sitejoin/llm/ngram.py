@@ -321,7 +321,8 @@ def _summed(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
         raise ValueError("more words than numbers of 32 bits")
     answers = [_pack(np.stack([total[at], at * shards + shard + 1])) for at in places]
     known = [int((total > 0).sum())] + [0] * (len(rows) - 1)
-    return pd.DataFrame({"block": rows["block"], "at": [_pack(np.frombuffer(a, np.uint32)) for a in rows["at"]], "answer": answers, "known": known})
+    most = (len(number) - 1) * shards + shard + 1
+    return pd.DataFrame({"block": rows["block"], "at": [_pack(np.frombuffer(a, np.uint32)) for a in rows["at"]], "answer": answers, "known": known, "most": most})
 
 
 def _pack(values: np.ndarray) -> bytes:
@@ -361,7 +362,7 @@ def _dealt(keys: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
     return order, np.searchsorted(shard[order], np.arange(shards + 1))
 
 
-def _pair_parts(shards: int, total: int, distinct: int, train_docs: int):
+def _pair_parts(shards: int, numbers_end: int, total: int, distinct: int, train_docs: int):
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         """A block's pairs for each shard: their counts, the words' add-one levels, and the contexts' counts."""
         r, block = _opened(left)
@@ -377,16 +378,19 @@ def _pair_parts(shards: int, total: int, distinct: int, train_docs: int):
         for k in np.flatnonzero(np.diff(cuts)).tolist():
             part = order[cuts[k] : cuts[k + 1]]
             blobs = zlib.compress(own[part].astype(np.uint32).tobytes(), 1), zlib.compress(single[part].tobytes(), 1)
-            out.append((k, r.block, EliasFano.encode(keys[part]).to_bytes(), *blobs, _pack(above[part][starts(keys[part])])))
+            # On their way keys have no gap between context and word, which spares a third of their bytes.
+            tight = (keys[part] >> np.uint64(32)) * np.uint64(numbers_end) + (keys[part] & np.uint64(0xFFFFFFFF))
+            out.append((k, r.block, EliasFano.encode(tight).to_bytes(), *blobs, _pack(above[part][starts(keys[part])])))
         return pd.DataFrame(out, columns=["shard", "block", "keys", "counts", "singles", "above"])
 
     return run
 
 
-def _trie_answers(total: int, distinct: int, prior: float):
+def _trie_answers(numbers_end: int, total: int, distinct: int, prior: float):
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         """Build a shard's trie, map its file and answer each block's keys in their order."""
-        asked = [EliasFano.view(np.frombuffer(k, np.uint8))[0].decode() for k in rows["keys"]]
+        tight = [np.divmod(EliasFano.view(np.frombuffer(k, np.uint8))[0].decode(), np.uint64(numbers_end)) for k in rows["keys"]]
+        asked = [a << np.uint64(32) | b for a, b in tight]
         read = lambda name, kind: np.concatenate([np.frombuffer(zlib.decompress(c), kind) for c in rows[name]])
         counts, singles = read("counts", np.uint32).astype(np.int64), read("singles", np.uint8)
         runs = [(k, starts(k)) for k in asked]
@@ -441,6 +445,22 @@ def _scores(shards: int, total: int, distinct: int, train_docs: int, prior: floa
     return run
 
 
+def _counted(words: DataFrame, shards: int, tasks: int) -> DataFrame:
+    """Each block's words with corpus counts and numbers, from the shard of each word."""
+    parts = words.mapInPandas(_word_parts(shards), "shard long, block long, at binary, words binary, counts binary")
+    shape = "block long, at binary, answer binary, known long, most long"
+    return parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_sum_words(shards), shape)
+
+
+def _looked_up(words: DataFrame, counted: DataFrame, shards: int, tasks: int, numbers: int, *model: float) -> DataFrame:
+    """Each block's pairs with codes, from the trie of each shard; ``model`` is total, distinct, train_docs and prior."""
+    total, distinct, train_docs, prior = model
+    parts = words.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(
+        _pair_parts(shards, numbers, total, distinct, train_docs), "shard long, block long, keys binary, counts binary, singles binary, above binary"
+    )
+    return parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_trie_answers(numbers, total, distinct, prior), "block long, shard long, answer binary")
+
+
 def score(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, prior: float = PRIOR) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of each row.
 
@@ -459,15 +479,11 @@ def score(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, prior: float = PRIO
     # A shard is a task, so that tasks keep their size when the input grows.
     tasks = max(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
     words = held.select("block", "doc_ids", "words", "held", "sizes", "tokens")
-    parts = words.mapInPandas(_word_parts(shards), "shard long, block long, at binary, words binary, counts binary")
-    counted = parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_sum_words(shards), "block long, at binary, answer binary, known long")
-    counted = scratch.table(counted, "words")
+    counted = scratch.table(_counted(words, shards, tasks), "words")
+    known, most = counted.agg(F.sum("known"), F.max("most")).first()
+    distinct, numbers = int(known or 0) + (train_docs > 0), int(most or 0) + 1
     release(spark)
-    distinct = int(counted.agg(F.sum("known")).first()[0] or 0) + (train_docs > 0)
-    parts = words.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(
-        _pair_parts(shards, total, distinct, train_docs), "shard long, block long, keys binary, counts binary, singles binary, above binary"
-    )
-    looked_up = parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_trie_answers(total, distinct, prior), "block long, shard long, answer binary")
+    looked_up = _looked_up(words, counted, shards, tasks, numbers, total, distinct, train_docs, prior)
     looked_up = scratch.table(looked_up, "pairs")
     release(spark)
     answers = counted.select("block", F.lit(None).cast("long").alias("shard"), "at", "answer")

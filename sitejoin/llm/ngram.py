@@ -252,9 +252,10 @@ class Block:
     tokens: np.ndarray
 
     @classmethod
-    def of(cls, words: bytes, held: list[bool], sizes: bytes, tokens: bytes) -> "Block":
+    def of(cls, words: bytes | None, held: list[bool], sizes: bytes, tokens: bytes) -> "Block":
+        """A block; without ``words`` it has numbers only."""
         open_ = zstandard.ZstdDecompressor().decompress
-        words, planes = open_(words), np.frombuffer(open_(tokens), np.uint8)
+        words, planes = open_(words) if words else b"", np.frombuffer(open_(tokens), np.uint8)
         plain = np.ascontiguousarray(planes.reshape(4, -1).T).view(np.uint32).ravel()
         return cls(words.split(b"\n") if words else [], np.array(held, bool), np.frombuffer(sizes, np.uint32).astype(np.int64), plain)
 
@@ -293,7 +294,7 @@ def _word_parts(shards: int):
                 order = np.argsort(shard, kind="stable")
                 for part in np.split(order, np.flatnonzero(np.diff(shard[order])) + 1) if len(order) else []:
                     blob = b"\n".join([block.words[i] for i in part.tolist()])
-                    out.append((int(shard[part[0]]), r.block, part.astype(np.uint32).tobytes(), blob, counts[part].astype(np.uint32).tobytes()))
+                    out.append((int(shard[part[0]]), r.block, _pack(np.diff(part, prepend=0)), blob, _pack(counts[part])))
                 yield pd.DataFrame(out, columns=["shard", "block", "at", "words", "counts"])
 
     return run
@@ -315,14 +316,14 @@ def _summed(rows: pd.DataFrame, shards: int) -> pd.DataFrame:
         places.append(np.fromiter(map(number.__getitem__, words), np.int64, len(words)))
     total = np.zeros(len(number), np.int64)
     for at, counts in zip(places, rows["counts"]):
-        np.add.at(total, at, np.frombuffer(counts, np.uint32))
+        total[at] += _unpack(counts)  # a block names a word once
     shard = int(rows["shard"].iat[0])
     if len(number) and (len(number) - 1) * shards + shard + 1 >= 1 << 32:
         raise ValueError("more words than numbers of 32 bits")
     answers = [_pack(np.stack([total[at], at * shards + shard + 1])) for at in places]
     known = [int((total > 0).sum())] + [0] * (len(rows) - 1)
     most = (len(number) - 1) * shards + shard + 1
-    return pd.DataFrame({"block": rows["block"], "at": [_pack(np.frombuffer(a, np.uint32)) for a in rows["at"]], "answer": answers, "known": known, "most": most})
+    return pd.DataFrame({"block": rows["block"], "at": rows["at"], "answer": answers, "known": known, "most": most})
 
 
 def _pack(values: np.ndarray) -> bytes:
@@ -340,19 +341,20 @@ def _unpack(raw: bytes) -> np.ndarray:
 
 def _named(block: Block, answers: pd.DataFrame, train_docs: int) -> tuple[np.ndarray, np.ndarray]:
     """Corpus counts and numbers of a block's words; the last entry is a document's edge."""
-    counts, numbers = np.zeros(len(block.words) + 1, np.int64), np.zeros(len(block.words) + 1, np.int64)
+    n = int(block.tokens.max(initial=0)) + 2  # every word of a block occurs in it
+    counts, numbers = np.zeros(n, np.int64), np.zeros(n, np.int64)
     counts[-1] = train_docs
     for at, answer in zip(answers["at"], answers["answer"]):
         got = _unpack(answer)
         half = len(got) // 2
-        at = _unpack(at)
+        at = np.cumsum(_unpack(at))
         counts[at], numbers[at] = got[:half], got[half:]
     return counts, numbers[:-1]
 
 
 def _opened(left: pd.DataFrame) -> tuple[object, Block]:
     r = next(left.itertuples())
-    return r, Block.of(r.words, list(r.held), r.sizes, r.tokens)
+    return r, Block.of(None, list(r.held), r.sizes, r.tokens)
 
 
 def _dealt(keys: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
@@ -452,10 +454,10 @@ def _counted(words: DataFrame, shards: int, tasks: int) -> DataFrame:
     return parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_sum_words(shards), shape)
 
 
-def _looked_up(words: DataFrame, counted: DataFrame, shards: int, tasks: int, numbers: int, *model: float) -> DataFrame:
+def _looked_up(bare: DataFrame, counted: DataFrame, shards: int, tasks: int, numbers: int, *model: float) -> DataFrame:
     """Each block's pairs with codes, from the trie of each shard; ``model`` is total, distinct, train_docs and prior."""
     total, distinct, train_docs, prior = model
-    parts = words.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(
+    parts = bare.groupBy("block").cogroup(counted.groupBy("block")).applyInPandas(
         _pair_parts(shards, numbers, total, distinct, train_docs), "shard long, block long, keys binary, counts binary, singles binary, above binary"
     )
     return parts.repartition(tasks, "shard").groupBy("shard").applyInPandas(_trie_answers(numbers, total, distinct, prior), "block long, shard long, answer binary")
@@ -478,17 +480,17 @@ def score(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, prior: float = PRIO
     shards = n // BLOCKS_A_SHARD + 1
     # A shard is a task, so that tasks keep their size when the input grows.
     tasks = max(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    words = held.select("block", "doc_ids", "words", "held", "sizes", "tokens")
+    words, bare = held.select("block", "words", "held", "sizes", "tokens"), held.select("block", "doc_ids", "held", "sizes", "tokens")
     counted = scratch.table(_counted(words, shards, tasks), "words")
     known, most = counted.agg(F.sum("known"), F.max("most")).first()
     distinct, numbers = int(known or 0) + (train_docs > 0), int(most or 0) + 1
     release(spark)
-    looked_up = _looked_up(words, counted, shards, tasks, numbers, total, distinct, train_docs, prior)
+    looked_up = _looked_up(bare, counted, shards, tasks, numbers, total, distinct, train_docs, prior)
     looked_up = scratch.table(looked_up, "pairs")
     release(spark)
     answers = counted.select("block", F.lit(None).cast("long").alias("shard"), "at", "answer")
     answers = answers.unionByName(looked_up.withColumn("at", F.lit(None).cast("binary")))
-    out = words.groupBy("block").cogroup(answers.groupBy("block")).applyInPandas(
+    out = bare.groupBy("block").cogroup(answers.groupBy("block")).applyInPandas(
         _scores(shards, total, distinct, train_docs, prior),
         "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double",
     )

@@ -6,7 +6,6 @@ active ranks are taken in ascending order and every merge updates the lists of t
 
 from __future__ import annotations
 
-import gc
 import hashlib
 import heapq
 import json
@@ -15,7 +14,8 @@ import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -26,6 +26,8 @@ by_value(__name__)
 
 #: Words whose pieces a task keeps; beyond it the store is emptied. It bounds memory and changes no result.
 CACHE_WORDS = 200_000
+#: Bytes of texts that are laid out at a time; a longer text is a slice of its own.
+SLICE_CHARS = 2_000_000
 SPACE = r"\t-\r\x20\x85\xa0  -     　"
 
 #: The split pattern on lower-case ASCII.
@@ -62,7 +64,8 @@ class WordBpe:
         self.marks = regex.compile("|".join(map(regex.escape, marks))) if marks else None
         #: Fixed value: the vocabulary's own split pattern, with its white space spelled out.
         self.split = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{SPACE}\p{{L}}\p{{N}}]+")
-        self.known: dict[str, tuple[list[int], int, str, str]] = {}
+        #: A word's ids as 32-bit integers.
+        self.known: dict[str, bytes] = {}
 
     def words(self, text: str) -> list[str]:
         """Normalised pre-tokens; the strings of special tokens stand for themselves, as bare ids' texts."""
@@ -87,7 +90,7 @@ class WordBpe:
         new = []
         for w in words.difference(known):
             if w[0] == "\0" and w[1:] in vocab:
-                known[w] = self.piece([vocab[w[1:]]])
+                known[w] = np.int32(vocab[w[1:]]).tobytes()
             else:
                 new.append(w)
         if not new:
@@ -101,18 +104,13 @@ class WordBpe:
         word = word[at]
         sym = self._merge(sym.astype(np.int64), word)
         left = np.flatnonzero(sym >= 0)
-        ids = sym[left].tolist()
-        ends = np.cumsum(np.bincount(word[left], minlength=len(new))).tolist()
+        ids = sym[left].astype(np.int32).tobytes()
+        ends = (np.cumsum(np.bincount(word[left], minlength=len(new))) * 4).tolist()
         a = 0
-        piece = self.piece
         for w, b in zip(new, ends):
-            known[w] = piece(ids[a:b])
+            known[w] = ids[a:b]
             a = b
 
-    def piece(self, ids: list[int]) -> tuple[list[int], int, str, str]:
-        """A word's ids, their number, their decimals and their tokens."""
-        return ids, len(ids), " ".join([self.digits[i] for i in ids]), " ".join([self.tokens[i] for i in ids])
-
     def _ranks(self, sym: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         """Rank of the pair at each position, or -1."""
         key = (sym[i] << 20) | sym[j]
@@ -177,25 +175,23 @@ class WordBpe:
 
     def encode(self, texts: list[str]) -> list[list[int]]:
         """Ids of each text."""
-        return [[i for w in ws for i in self.known[w][0]] for ws in self._ready(texts)]
+        return [ids.tolist() for ids in self.rows(texts)]
 
-    def _ready(self, texts: list[str]) -> list[list[str]]:
+    def rows(self, texts: list[str]) -> Iterator[np.ndarray]:
+        """Ids of each text."""
         split = [self.words(t) for t in texts]
         if len(self.known) > CACHE_WORDS:
             self.known.clear()
         self.learn(set().union(*split))
-        return split
+        for ws in split:
+            yield np.frombuffer(b"".join(map(self.known.__getitem__, ws)), np.int32)
 
-    def digests(self, texts: list[str]) -> Iterator[tuple[int, str, str]]:
-        """Number of ids, sha256 of the decimals joined by blanks and of the decoded text, for each text."""
-        sha, known = hashlib.sha256, self.known
-        for ws in self._ready(texts):
-            _, n, ids, tokens = zip(*map(known.__getitem__, ws)) if ws else ((), (), (), ())
-            yield sum(n), sha(" ".join(ids).encode()).hexdigest(), sha(" ".join(tokens).encode()).hexdigest()
+    def decimals(self, ids: list[int]) -> str:
+        return " ".join([*map(self.digits.__getitem__, ids)])
 
     def decode(self, ids: list[int]) -> str:
         """Texts of the tokens joined by blanks, as the file names no decoder."""
-        return " ".join(self.tokens[i] for i in ids if i in self.tokens)
+        return " ".join([t for t in map(self.tokens.get, ids) if t is not None])
 
 
 def read_spec(path: str) -> str:
@@ -204,47 +200,44 @@ def read_spec(path: str) -> str:
         return f.read()
 
 
-def _slices(texts: list[str], chars: int = 12_000_000) -> Iterator[list[str]]:
-    part, size = [], 0
-    for t in texts:
-        part.append(t)
-        size += len(t)
-        if size > chars:
-            yield part
-            part, size = [], 0
-    if part:
-        yield part
-
-
-def encode(docs: DataFrame, spec: str) -> DataFrame:
-    """(doc_id, ids, decoded): each row's token ids and the text that decoding them gives.
+def encode(docs: DataFrame, spec: str, fields: tuple[str, ...] = ("ids", "n_tokens", "ids_sha256", "decoded_sha256", "decoded")) -> DataFrame:
+    """(doc_id, and what ``fields`` name) of each row: token ids, their number, the SHA-256 of their decimals joined by
+    blanks, the text that decoding the ids gives and its SHA-256.
 
     Null and empty texts have no ids and decode to the empty text. Rows are handled one by one: repeated rows repeat,
     an empty table gives none, and further columns are ignored. ``spec`` is the text of a tokenizer file of 2 MB, which
     is sent to each executor once.
     """
     shared = docs.sparkSession.sparkContext.broadcast(spec)
+    types = {"ids": "array<int>", "n_tokens": "long", "ids_sha256": "string", "decoded_sha256": "string", "decoded": "string"}
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        bpe = WordBpe(shared.value)
-        for b in batches:
-            ids = [i for part in _slices([t or "" for t in b["text"]]) for i in bpe.encode(part)]
-            yield pd.DataFrame({"doc_id": b["doc_id"], "ids": ids, "decoded": [bpe.decode(i) for i in ids]})
+    kinds = {"ids": pa.list_(pa.int32()), "n_tokens": pa.int64()}
 
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInPandas(run, "doc_id long, ids array<int>, decoded string")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bpe, sha = WordBpe(shared.value), hashlib.sha256
+        for b in batches:
+            texts, at = b.column("text"), 0
+            sizes = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False))
+            while at < len(texts):  # strings are made for one slice at a time
+                upto = int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + SLICE_CHARS)) + 1
+                part = [t or "" for t in texts.slice(at, upto - at).to_pylist()]
+                out: dict[str, list] = {f: [] for f in fields}
+                for ids in bpe.rows(part):
+                    numbers = ids.tolist()
+                    text = bpe.decode(numbers)
+                    for f, column in out.items():
+                        column.append(
+                            ids if f == "ids" else len(numbers) if f == "n_tokens" else text if f == "decoded"
+                            else sha((bpe.decimals(numbers) if f == "ids_sha256" else text).encode()).hexdigest()
+                        )
+                made = [pa.array(column, kinds.get(f, pa.string())) for f, column in out.items()]
+                yield pa.RecordBatch.from_arrays([*made, b.column("doc_id").slice(at, upto - at)], [*fields, "doc_id"])
+                at = upto
+
+    shape = "".join(f"{f} {types[f]}, " for f in fields)
+    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, f"{shape}doc_id long").select("doc_id", *fields)
 
 
 def digests(docs: DataFrame, spec: str) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of what ``encode`` gives, without carrying the ids."""
-    shared = docs.sparkSession.sparkContext.broadcast(spec)
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        gc.disable()  # the store of words holds no cycles, and walking it again and again takes a quarter of the time
-        bpe = WordBpe(shared.value)
-        for b in batches:
-            rows = [r for part in _slices([t or "" for t in b["text"]]) for r in bpe.digests(part)]
-            yield pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"]).assign(doc_id=b["doc_id"].values)
-
-    return docs.select(F.col("doc_id").cast("bigint"), "text").mapInPandas(
-        run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
-    )
+    return encode(docs, spec, ("n_tokens", "ids_sha256", "decoded_sha256"))

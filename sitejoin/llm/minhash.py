@@ -26,7 +26,7 @@ by_value(__name__)
 WIDTH, PERMUTATIONS, ROWS, PERCENT, SEED = 5, 100, 5, 75, 20_240_229
 #: Signatures of 200 values that agree in less than this share are not from sets of similarity 0.75 (eight deviations).
 AGREE = 0.5
-CACHE_WORDS = 300_000
+CACHE_WORDS = 100_000
 #: Rows of a tile and of a run of one centre's members, and bytes of their sets.
 TILE, TILE_BYTES = 512, 1 << 24
 #: Another round of centres follows while tiles would copy the rows of open buckets more often than this, up to so many rounds.

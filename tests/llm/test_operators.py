@@ -317,11 +317,45 @@ def test_only_near_copies_are_left_out():
 def test_toxicity_at_any_share(share):
     texts, marks = _labelled(share, 1000)
     tagger = toxicity.fit(texts[:800], marks[:800])
-    assert {"vilest", "wretch"} <= set(tagger.index) and all(f.rstrip("*") in "vilest wretch knavish" for f in tagger.index)
+    assert {"vilest", "wretch"} <= set(tagger.index) and all("@" in f or f.rstrip("*") in "vilest wretch knavish" for f in tagger.index)
     known = [i for i in range(800, 1000) if "knavish" not in texts[i]]
     assert [int(tagger.score(texts[i])[0] >= 0.5) for i in known] == [marks[i] for i in known]
 
 
+def test_a_harmless_use_is_told_from_a_toxic_one():
+    """One word, toxic after "you" and harmless before "bin": the words around it decide, in unseen texts as well."""
+    rng = random.Random(9)
+    words = ["".join(rng.choices("abcdefghij", k=6)) for _ in range(300)]
+    texts, marks = [], []
+    for i in range(900):
+        w, at = rng.choices(words, k=40), rng.randrange(3, 36)
+        toxic = i % 4 == 0
+        if toxic:
+            w[at : at + 2] = ["you", "garbage"]
+        elif i % 8 == 1:
+            w[at : at + 2] = ["garbage", "bin"]
+        texts.append(" ".join(w))
+        marks.append(int(toxic))
+    tagger = toxicity.fit(texts[:600], marks[:600])
+    assert "garbage" in tagger.index
+    assert [int(tagger.score(t)[0] >= 0.5) for t in texts[600:]] == marks[600:]
+    text = "\u0130zz you garbage \u0130"
+    toxic, clean = tagger.score(text), tagger.score("a garbage bin")
+    assert [text[a:b] for a, b, _ in toxic[1]] == ["you", "garbage"] and clean[1] == [] and clean[0] < 0.5 < toxic[0]
+
+
+def test_toxic_scores_by_row(spark):
+    """Repeated ids, nulls and clashing columns: each row has the score of its own text, as the tagger gives it."""
+    texts, marks = _labelled(0.3)
+    rows = [(i % 350, t, "s") for i, t in enumerate(texts)] + [(None, texts[0], None), (5, None, "s"), (6, "", "s")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, score string").repartition(3)
+    labels = spark.createDataFrame([(i % 350, m) for i, m in enumerate(marks)] + [(None, 1), (3, None)], "doc_id bigint, toxic int")
+    tagger, again = toxicity.train(docs, labels), toxicity.train(docs, labels)
+    assert tagger.index == again.index and np.allclose(tagger.own, again.own)
+    got = sorted((str(r["doc_id"]), round(r["score"], 9)) for r in toxicity.tag(docs, tagger).collect())
+    assert got == sorted((str(i), round(tagger.score(t)[0], 9)) for i, t, _ in rows)
+
+
 def test_weak_toxic_words_beside_strong_ones():
     texts, marks = _labelled(0.25, 4000, (82, 17, 1))
     assert 3 <= sum("knavish" in t for t in texts) < 0.015 * sum(marks)

@@ -28,7 +28,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of each document and their digests."""
-    return bpe.digests(docs, vocabulary())
+    return bpe.encode(docs, vocabulary(), ("ids", "n_tokens", "ids_sha256", "decoded_sha256"))
 
 
 STAGES = [("toxicity", drop_toxic), ("near_dedup", drop_copies), ("source_mix", mix_sources), ("bpe", encode)]

@@ -36,6 +36,8 @@ def add(name: str, run: Callable[[SparkSession, str], DataFrame], sql: str | Non
 # --- strategies on A(1000) and B(2000): rows and ledgers ---------------------------------------------------------
 
 PAIR = f"with a as ({W.a_sql(A_N)}), b as ({W.b_sql(B_N)})"
+#: The same sides with all their rows, for operators that are no experiment of the reference.
+WHOLE = f"with a as ({W.a_sql(None)}), b as ({W.b_sql(None)})"
 ROWS_SQL = f"{PAIR} select a_id, b_id, k, priority, event_type from a join b using (k)"
 POS = lambda k, h=0: jk_sql(k, 2 + h, 16384)
 
@@ -725,27 +727,27 @@ add("chain_part_lineitem_supplier", lambda s, dd: _chain(s, dd, [("part", "", ""
 
 
 def _ab(s: SparkSession, dd: str) -> tuple[DataFrame, DataFrame]:
-    return W.side_a(s, dd, A_N).df, W.side_b(s, dd, B_N).df
+    return W.side_a(s, dd, None).df, W.side_b(s, dd, None).df
 
 
-add("op_left_semi", lambda s, dd: J.semijoin_rows(W.side_a(s, dd, A_N), W.side_b(s, dd, B_N)).select("b_id", "k"), f"{PAIR} select b_id, k from b where k in (select k from a)")
-add("op_left_anti", lambda s, dd: (lambda a, b: b.join(a, "k", "left_anti").select("b_id", "k"))(*_ab(s, dd)), f"{PAIR} select b_id, k from b where k not in (select k from a)")
-add("op_outer_reduced", lambda s, dd: J.outer_reduced(W.side_a(s, dd, A_N), W.side_b(s, dd, B_N), CTX).select("a_id", "b_id", "k"), f"{PAIR} select a_id, b_id, k from a left join b using (k)")
-add("op_full_outer", lambda s, dd: (lambda a, b: a.join(b, "k", "full_outer").select("a_id", "b_id", "k"))(*_ab(s, dd)), f"{PAIR} select a_id, b_id, k from a full join b using (k)")
-add("op_null_safe_join", lambda s, dd: (lambda a, b: a.withColumn("x", F.when(F.col("k") % 2 == 0, F.col("k"))).join(b.withColumn("y", F.when(F.col("k") % 50 == 0, F.col("k"))).where("y is not null"), F.col("x").eqNullSafe(F.col("y"))).select("a_id", "b_id"))(*_ab(s, dd)), f"{PAIR} select a_id, b_id from a join b on case when a.k % 2 = 0 then a.k end is not distinct from b.k where b.k % 50 = 0")
+add("op_left_semi", lambda s, dd: J.semijoin_rows(W.side_a(s, dd, None), W.side_b(s, dd, None)).select("b_id", "k"), f"{WHOLE} select b_id, k from b where k in (select k from a)")
+add("op_left_anti", lambda s, dd: (lambda a, b: b.join(a, "k", "left_anti").select("b_id", "k"))(*_ab(s, dd)), f"{WHOLE} select b_id, k from b where k not in (select k from a)")
+add("op_outer_reduced", lambda s, dd: J.outer_reduced(W.side_a(s, dd, None), W.side_b(s, dd, None), CTX).select("a_id", "b_id", "k"), f"{WHOLE} select a_id, b_id, k from a left join b using (k)")
+add("op_full_outer", lambda s, dd: (lambda a, b: a.join(b, "k", "full_outer").select("a_id", "b_id", "k"))(*_ab(s, dd)), f"{WHOLE} select a_id, b_id, k from a full join b using (k)")
+add("op_null_safe_join", lambda s, dd: (lambda a, b: a.withColumn("x", F.when(F.col("k") % 2 == 0, F.col("k"))).join(b.withColumn("y", F.when(F.col("k") % 50 == 0, F.col("k"))).where("y is not null"), F.col("x").eqNullSafe(F.col("y"))).select("a_id", "b_id"))(*_ab(s, dd)), f"{WHOLE} select a_id, b_id from a join b on case when a.k % 2 = 0 then a.k end is not distinct from b.k where b.k % 50 = 0")
 
 
-def _interval(s: SparkSession, dd: str, below: int | None = 300) -> DataFrame:
+def _interval(s: SparkSession, dd: str) -> DataFrame:
     """Range join by buckets: line items whose ship date is within three days after the order, same order key parity not needed."""
-    o = W.ids_below(load(s, dd, "orders"), "o_orderkey", below).select("o_orderkey", F.to_date("o_orderdate").alias("od"))
-    i = W.ids_below(load(s, dd, "lineitem"), "l_orderkey", below).select("l_orderkey", "l_linenumber", "l_partkey", F.to_date("l_shipdate").alias("sd"))
+    o = load(s, dd, "orders").select("o_orderkey", F.to_date("o_orderdate").alias("od"))
+    i = load(s, dd, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.to_date("l_shipdate").alias("sd"))
     day = lambda c: F.floor(F.datediff(c, F.lit("1970-01-01")) / 4)
     o = o.withColumn("bucket", F.explode(F.array(day("od"), day("od") + 1)))
     i = i.withColumn("bucket", day("sd"))
     return o.join(i, "bucket").where("sd >= od and sd <= date_add(od, 3)").groupBy("o_orderkey").agg(F.count("*").alias("near"))
 
 
-add("op_interval_join", _interval, "select o_orderkey, count(*) near from orders join lineitem on l_shipdate::date >= o_orderdate::date and l_shipdate::date <= o_orderdate::date + 3 where o_orderkey < 300 and l_orderkey < 300 group by 1")
+add("op_interval_join", _interval, "select o_orderkey, count(*) near from orders join lineitem on l_shipdate::date >= o_orderdate::date and l_shipdate::date <= o_orderdate::date + 3 group by 1")
 
 
 def _asof(s: SparkSession, dd: str) -> DataFrame:
@@ -765,35 +767,25 @@ add("op_pivot_components", lambda s, dd: _plans(s, dd, 1000).groupBy("label").pi
 add("op_topk_plans", lambda s, dd: _rounded(_plans(s, dd, 1000, ALL_LABELS).where("profile = 'lan_measured'").orderBy(F.round("total_ms", 6), "plan_no").limit(5).select("label", "total_ms"), "total_ms"), _plans_sql(1000, ALL_LABELS) + " select label, round(total_ms, 3) total_ms from priced where profile = 'lan_measured' order by round(priced.total_ms, 6), plan_no limit 5")
 add("op_topk_per_group", lambda s, dd: load(s, dd, "orders").withColumn("r", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))).where("r <= 3").select("o_orderpriority", "r", "o_orderkey"), "select o_orderpriority, r::int r, o_orderkey from (select *, row_number() over (partition by o_orderpriority order by o_totalprice desc, o_orderkey) r from orders) where r <= 3")
 add("op_running_ship_bytes", lambda s, dd: O.running_total(J.filter_join(W.side_a(s, dd, A_N), W.side_b(s, dd, B_N), CTX, two_way="s_first").ledger.withColumn("run", F.lit(1))).select("step_no", "bytes", "bytes_so_far"), f"select step_no, bytes, sum(bytes) over (order by step_no)::bigint bytes_so_far from ({STRATEGIES['filter_two_way_s_first'][1]})")
-_window_ranks = lambda s, dd, below=400: (lambda w: W.ids_below(load(s, dd, "part"), "p_partkey", below).select("p_partkey", F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(4).over(w.orderBy("p_size", "p_partkey")).alias("nt"), F.round(F.percent_rank().over(w), 4).alias("pr"), F.round(F.cume_dist().over(w), 4).alias("cd")))(Window.partitionBy("p_brand").orderBy("p_size"))
-add("op_window_ranks", _window_ranks, "select p_partkey, rank() over w::int rk, dense_rank() over w::int dr, ntile(4) over (partition by p_brand order by p_size, p_partkey)::int nt, round(percent_rank() over w, 4) pr, round(cume_dist() over w, 4) cd from part where p_partkey < 400 window w as (partition by p_brand order by p_size)")
+_window_ranks = lambda s, dd: (lambda w: load(s, dd, "part").select("p_partkey", F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(4).over(w.orderBy("p_size", "p_partkey")).alias("nt"), F.round(F.percent_rank().over(w), 4).alias("pr"), F.round(F.cume_dist().over(w), 4).alias("cd")))(Window.partitionBy("p_brand").orderBy("p_size"))
+add("op_window_ranks", _window_ranks, "select p_partkey, rank() over w::int rk, dense_rank() over w::int dr, ntile(4) over (partition by p_brand order by p_size, p_partkey)::int nt, round(percent_rank() over w, 4) pr, round(cume_dist() over w, 4) cd from part window w as (partition by p_brand order by p_size)")
 add("op_lag_crossover", lambda s, dd: (lambda w: W.grid_counts(s, dd).select("c_b", "j", F.lag("j").over(w).alias("before"), F.lead("j").over(w).alias("after")))(Window.orderBy("c_b")), f"select c_b, j::bigint j, lag(j::bigint) over (order by c_b) before, lead(j::bigint) over (order by c_b) after from ({GRID_SQL})")
-add("op_union_fragments", lambda s, dd: (lambda a, b: a.select(F.col("a_id").alias("id"), "k").unionByName(b.select("k", F.col("b_id").alias("id"))))(*_ab(s, dd)), f"{PAIR} select a_id id, k from a union all select b_id, k from b")
-add("op_intersect_keys", lambda s, dd: (lambda a, b: a.select("k").intersect(b.select("k")))(*_ab(s, dd)), f"{PAIR} select k from a intersect select k from b")
-add("op_intersect_all_keys", lambda s, dd: (lambda a, b: a.select("k").intersectAll(b.select("k")))(*_ab(s, dd)), f"{PAIR} select k from a intersect all select k from b")
-add("op_except_keys", lambda s, dd: (lambda a, b: a.select("k").subtract(b.select("k")))(*_ab(s, dd)), f"{PAIR} select k from a except select k from b")
-add("op_except_all_keys", lambda s, dd: (lambda a, b: a.select("k").exceptAll(b.select("k")))(*_ab(s, dd)), f"{PAIR} select k from a except all select k from b")
-_json_props = lambda s, dd, below=500: W.ids_below(load(s, dd, "events"), "event_id", below).select("event_id", F.length("props").alias("chars"), F.size(F.json_object_keys("props")).alias("keys"))
-add("op_json_props", _json_props, "select event_id, length(props)::int chars, len(json_keys(props))::int \"keys\" from events where event_id < 500")
-_array_multihash = lambda s, dd, below=200: W.side_a(s, dd, below).df.select("a_id", F.explode(F.array(*bitvector.slots("k", 16384, 3))).alias("pos"))
-add("op_array_multihash", _array_multihash, " union all ".join(f"select a_id, {POS('k', h)} pos from ({W.a_sql(200)})" for h in range(3)))
-add("op_exists_semijoin", lambda s, dd: (lambda a, b: (a.createOrReplaceTempView("side_a"), b.createOrReplaceTempView("side_b"), s.sql("select b_id from side_b b where exists (select 1 from side_a a where a.k = b.k)"))[2])(*_ab(s, dd)), f"{PAIR} select b_id from b where k in (select k from a)")
+add("op_union_fragments", lambda s, dd: (lambda a, b: a.select(F.col("a_id").alias("id"), "k").unionByName(b.select("k", F.col("b_id").alias("id"))))(*_ab(s, dd)), f"{WHOLE} select a_id id, k from a union all select b_id, k from b")
+add("op_intersect_keys", lambda s, dd: (lambda a, b: a.select("k").intersect(b.select("k")))(*_ab(s, dd)), f"{WHOLE} select k from a intersect select k from b")
+add("op_intersect_all_keys", lambda s, dd: (lambda a, b: a.select("k").intersectAll(b.select("k")))(*_ab(s, dd)), f"{WHOLE} select k from a intersect all select k from b")
+add("op_except_keys", lambda s, dd: (lambda a, b: a.select("k").subtract(b.select("k")))(*_ab(s, dd)), f"{WHOLE} select k from a except select k from b")
+add("op_except_all_keys", lambda s, dd: (lambda a, b: a.select("k").exceptAll(b.select("k")))(*_ab(s, dd)), f"{WHOLE} select k from a except all select k from b")
+_json_props = lambda s, dd: load(s, dd, "events").select("event_id", F.length("props").alias("chars"), F.size(F.json_object_keys("props")).alias("keys"))
+add("op_json_props", _json_props, "select event_id, length(props)::int chars, len(json_keys(props))::int \"keys\" from events")
+_array_multihash = lambda s, dd: W.side_a(s, dd, None).df.select("a_id", F.explode(F.array(*bitvector.slots("k", 16384, 3))).alias("pos"))
+add("op_array_multihash", _array_multihash, " union all ".join(f"select a_id, {POS('k', h)} pos from ({W.a_sql(None)})" for h in range(3)))
+add("op_exists_semijoin", lambda s, dd: (lambda a, b: b.alias("b").where(a.alias("a").where(F.col("a.k") == F.col("b.k").outer()).exists()).select("b_id"))(*_ab(s, dd)), f"{WHOLE} select b_id from b where k in (select k from a)")
 add("op_scalar_subquery", lambda s, dd: (lambda o: o.where(F.col("o_totalprice") > o.agg(F.avg("o_totalprice")).scalar()).groupBy("o_orderpriority").agg(F.count("*").alias("n")))(load(s, dd, "orders")), "select o_orderpriority, count(*) n from orders where o_totalprice > (select avg(o_totalprice) from orders) group by 1")
 add("op_statistics", lambda s, dd: load(s, dd, "orders").groupBy("o_orderpriority").agg(F.round(F.stddev_samp("o_orderkey"), 3).alias("sd"), F.round(F.corr("o_orderkey", "o_custkey"), 4).alias("r"), F.round(F.percentile("o_orderkey", 0.5), 3).alias("med")), "select o_orderpriority, round(stddev_samp(o_orderkey), 3) sd, round(corr(o_orderkey, o_custkey), 4) r, round(quantile_cont(o_orderkey, 0.5), 3) med from orders group by 1")
-_dates = lambda s, dd, below=500: W.ids_below(load(s, dd, "orders"), "o_orderkey", below).select("o_orderkey", F.year("o_orderdate").alias("y"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01")).alias("days"))
-add("op_dates", _dates, "select o_orderkey, year(o_orderdate)::int y, (o_orderdate::date - date '1992-01-01')::int as days from orders where o_orderkey < 500")
+_dates = lambda s, dd: load(s, dd, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01")).alias("days"))
+add("op_dates", _dates, "select o_orderkey, year(o_orderdate)::int y, (o_orderdate::date - date '1992-01-01')::int as days from orders")
 add("op_bitmap_count", lambda s, dd: bitvector.bitmaps(W.side_a(s, dd, A_N).df, "k").select("bucket", F.bitmap_count("bitmap").alias("set_bits")), f"{PAIR} select 1::bigint bucket, {BITS_A} set_bits")
 
-# Whole tables, without SQL; the queries of the same names without "whole" have ids below a bound, as their SQL has.
-for _name, _run in (("interval_join", _interval), ("window_ranks", _window_ranks), ("json_props", _json_props), ("dates", _dates), ("array_multihash", _array_multihash)):
-    add(f"op_{_name}_whole", lambda s, dd, run=_run: run(s, dd, below=None))
-_wide = lambda s, dd: W.wide_keys(s, dd, None)
-add("wide_key_whole_plain", lambda s, dd: J.hash_join(*_wide(s, dd), CTX).result)
-add("wide_key_whole_semijoin", lambda s, dd: J.semijoin_program(*_wide(s, dd), CTX, on_width=18).result)
-add("wide_key_whole_filter", lambda s, dd: J.filter_join(*_wide(s, dd), CTX).result)
-add("wide_key_whole_two_way", lambda s, dd: J.filter_join(*_wide(s, dd), CTX, two_way="s_first").result)
-add("wide_key_whole_semijoin_ledger", lambda s, dd: J.semijoin_program(*_wide(s, dd), CTX, on_width=18).ledger)
-
 # --- streams -----------------------------------------------------------------------------------------------------
 
 add("stream_filter_join", S.filter_join, f"{PAIR} select a_id, b_id, k from a join b using (k)")

@@ -21,18 +21,20 @@ def side_a(spark: SparkSession, sf_dir: str, n: int | None = 1000, domain: int =
     return Relation(o.select(F.col("o_orderkey").alias("a_id"), jk("o_orderkey", 0, domain).alias("k"), F.col("o_orderpriority").alias("priority")), 1, ("k",), width)
 
 
-def side_b(spark: SparkSession, sf_dir: str, n: int = 2000, domain: int = DOMAIN, width: int = 66) -> Relation:
-    """B(n): the first n events with a uniform key; at the second site."""
-    e = load(spark, sf_dir, "events").where(F.col("event_id") < n)
+def side_b(spark: SparkSession, sf_dir: str, n: int | None = 2000, domain: int = DOMAIN, width: int = 66) -> Relation:
+    """B(n): the first n events (all with None) with a uniform key; at the second site."""
+    e = ids_below(load(spark, sf_dir, "events"), "event_id", n)
     return Relation(e.select(F.col("event_id").alias("b_id"), jk("event_id", 1, domain).alias("k"), "event_type"), 2, ("k",), width)
 
 
-def a_sql(n: int = 1000, domain: int = DOMAIN) -> str:
-    return f"select o_orderkey a_id, {jk_sql('o_orderkey', 0, domain)} k, o_orderpriority priority from orders where o_orderkey < {n}"
+def a_sql(n: int | None = 1000, domain: int = DOMAIN) -> str:
+    first = "" if n is None else f" where o_orderkey < {n}"
+    return f"select o_orderkey a_id, {jk_sql('o_orderkey', 0, domain)} k, o_orderpriority priority from orders{first}"
 
 
-def b_sql(n: int = 2000, domain: int = DOMAIN) -> str:
-    return f"select event_id b_id, {jk_sql('event_id', 1, domain)} k, event_type from events where event_id < {n}"
+def b_sql(n: int | None = 2000, domain: int = DOMAIN) -> str:
+    first = "" if n is None else f" where event_id < {n}"
+    return f"select event_id b_id, {jk_sql('event_id', 1, domain)} k, event_type from events{first}"
 
 
 def urgent_orders(spark: SparkSession, sf_dir: str) -> tuple[Relation, Relation]:
@@ -81,15 +83,15 @@ ACTIVE_S = "select user_id k, event_id from events"
 ACTIVE_T = "select c_custkey k, c_name, c_mktsegment from customer"
 
 
-def wide_keys(spark: SparkSession, sf_dir: str, below: int | None = 1000) -> tuple[Relation, Relation]:
-    """An 18-character key; of all orders, or of those below an id."""
+def wide_keys(spark: SparkSession, sf_dir: str) -> tuple[Relation, Relation]:
+    """An 18-character key of all orders."""
     name = F.concat(F.lit("Customer#"), F.lpad(F.col("o_custkey").cast("string"), 9, "0"))
-    s = ids_below(load(spark, sf_dir, "orders"), "o_orderkey", below).select(name.alias("k"), "o_orderkey")
+    s = load(spark, sf_dir, "orders").select(name.alias("k"), "o_orderkey")
     t = load(spark, sf_dir, "customer").select(F.col("c_name").alias("k"), "c_custkey")
     return Relation(s, 1), Relation(t, 2)
 
 
-WIDE_S = "select 'Customer#' || lpad(o_custkey::varchar, 9, '0') k, o_orderkey from orders where o_orderkey < 1000"
+WIDE_S = "select 'Customer#' || lpad(o_custkey::varchar, 9, '0') k, o_orderkey from orders"
 WIDE_T = "select c_name k, c_custkey from customer"
 
 

@@ -21,10 +21,10 @@ def orders(spark):
 
 def test_every_row_is_there(spark, orders):
     assert max(r["o_orderkey"] for r in orders) >= 1000
-    got = {r["o_orderkey"]: (r["y"], r["days"]) for r in QUERIES["op_dates_whole"](spark, SF).collect()}
+    got = {r["o_orderkey"]: (r["y"], r["days"]) for r in QUERIES["op_dates"](spark, SF).collect()}
     assert got == {r["o_orderkey"]: (day(r["o_orderdate"]).year, (day(r["o_orderdate"]) - date(1992, 1, 1)).days) for r in orders}
     for name, table, times in (("window_ranks", "part", 1), ("json_props", "events", 1), ("array_multihash", "orders", 3)):
-        assert QUERIES[f"op_{name}_whole"](spark, SF).count() == times * load(spark, SF, table).count()
+        assert QUERIES[f"op_{name}"](spark, SF).count() == times * load(spark, SF, table).count()
 
 
 def test_interval_join(spark, orders):
@@ -33,7 +33,7 @@ def test_interval_join(spark, orders):
         d = day(r["l_shipdate"]).toordinal()
         shipped[d] = shipped.get(d, 0) + 1
     want = {r["o_orderkey"]: sum(shipped.get(day(r["o_orderdate"]).toordinal() + k, 0) for k in range(4)) for r in orders}
-    got = {r["o_orderkey"]: r["near"] for r in QUERIES["op_interval_join_whole"](spark, SF).collect()}
+    got = {r["o_orderkey"]: r["near"] for r in QUERIES["op_interval_join"](spark, SF).collect()}
     assert got == {k: n for k, n in want.items() if n}
 
 
@@ -41,5 +41,5 @@ def test_interval_join(spark, orders):
 def test_wide_keys(spark, orders, way):
     names = {r["c_name"]: r["c_custkey"] for r in load(spark, SF, "customer").collect()}
     of = {r["o_orderkey"]: names.get(f"Customer#{r['o_custkey']:09d}") for r in orders}
-    got = [(r["o_orderkey"], r["c_custkey"]) for r in QUERIES[f"wide_key_whole_{way}"](spark, SF).collect()]
+    got = [(r["o_orderkey"], r["c_custkey"]) for r in QUERIES[f"wide_key_{way}"](spark, SF).collect()]
     assert sorted(got) == sorted((k, c) for k, c in of.items() if c is not None)

@@ -10,8 +10,8 @@ import time
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 NAMES = (
-    "urgent_orders_plain", "urgent_orders_semijoin", "urgent_orders_filter", "urgent_orders_two_way", "near_one_plain", "near_one_filter",
-    "labelled_docs_filter", "chain_region_to_lineitem", "methods_grid",
+    "urgent_orders_plain", "urgent_orders_semijoin", "urgent_orders_filter", "urgent_orders_two_way", "urgent_orders_planned", "near_one_plain",
+    "near_one_filter", "near_one_planned", "labelled_docs_plain", "labelled_docs_filter", "chain_region_to_lineitem", "methods_grid",
 )
 
 

@@ -11,8 +11,9 @@ from pyspark.sql import functions as F
 
 from sitejoin.functions.hashing import BITS, jk
 
-#: A vector of at most so many bytes may be broadcast; beyond it, it is joined as a partitioned table.
-BROADCAST_BYTES = 64 << 20
+#: A vector whose rows (16 bytes a set position, or packed bitmaps) take at most so many bytes may be broadcast; beyond it,
+#: it is joined as a partitioned table.
+BROADCAST_BYTES, POSITION_BYTES = 64 << 20, 16
 #: A filter that keeps more than this share is not worth its scan.
 USELESS = 0.8
 
@@ -21,7 +22,7 @@ def plan_form(bits: int, ratio: float | None = None) -> str:
     """How to hold a vector: 'positions' (broadcast), 'partitioned', or 'skip' where it would filter nothing."""
     if ratio is not None and ratio > USELESS:
         return "skip"
-    return "positions" if bits // 8 <= BROADCAST_BYTES else "partitioned"
+    return "positions" if bits * POSITION_BYTES <= BROADCAST_BYTES else "partitioned"
 
 
 def slots(key: Column | str, bits: int = BITS, hashes: int = 1) -> list[Column]:
@@ -38,7 +39,7 @@ def probe(df: DataFrame, vector: DataFrame, key: str, bits: int = BITS, hashes:
     form = plan_form(bits)
     for h in range(hashes):
         v = vector.select(F.col("pos").alias(f"_pos{h}"))
-        v = F.broadcast(v) if form == "positions" and bits <= BROADCAST_BYTES // 16 else v
+        v = F.broadcast(v) if form == "positions" else v.hint("merge")
         df = df.withColumn(f"_pos{h}", slots(key, bits, hashes)[h]).join(v, f"_pos{h}", "left_semi").drop(f"_pos{h}")
     return df
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from sitejoin.functions import bitvector
 from sitejoin.functions.hashing import key_number
 from sitejoin.operators import ledger as L
-from sitejoin.sources.catalog import Relation, SiteContext
+from sitejoin.sources.catalog import Relation, SiteContext, distinct_keys
 
 #: Rows at most of a side whose nested loop without an index may run as a Cartesian product.
 NESTED_ROWS = 10_000
@@ -202,6 +202,19 @@ def filter_join(
     return JoinRun(rows, L.ledger(*steps, *_result(no, s.site, rows, s, t, ctx)))
 
 
+def planned_join(s: Relation, t: Relation, ctx: SiteContext, bits_a_key: int = 10) -> tuple[str, JoinRun]:
+    """The form that statistics ask for, and its run: 'skip' joins T whole, the others filter T by S's vector first.
+
+    The share of T's keys that S holds is taken as the ratio of distinct keys (the smaller set is contained in the
+    larger). The vector has ``bits_a_key`` bits for each distinct key of S, at least the context's; where it is too large to
+    broadcast it is a partitioned table.
+    """
+    few, many = distinct_keys(s), distinct_keys(t)
+    bits = min(1 << 30, max(ctx.bits, 1 << (max(1, few * bits_a_key) - 1).bit_length()))
+    form = bitvector.plan_form(bits, min(1.0, few / max(1, many)))
+    return form, ship_whole(s, t, ctx, "M") if form == "skip" else filter_join(s, t, ctx, bits)
+
+
 def hash_join(s: Relation, t: Relation, ctx: SiteContext) -> JoinRun:
     """Spark's shuffled hash join with T whole: a baseline beyond the implemented strategies."""
     rows = _join(s, t, "N")

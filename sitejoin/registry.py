@@ -673,6 +673,7 @@ def _natural(name: str, make: Callable, s_sql: str, t_sql: str, w: int = 66, key
     add(f"{name}_plain", lambda s, dd: J.hash_join(*make(s, dd), CTX).result, cols)
     add(f"{name}_semijoin", lambda s, dd: J.semijoin_program(*make(s, dd), CTX, on_width=key).result, cols)
     add(f"{name}_filter", lambda s, dd: J.filter_join(*make(s, dd), CTX).result, cols)
+    add(f"{name}_planned", lambda s, dd: J.planned_join(*make(s, dd), CTX)[1].result, cols)
     add(f"{name}_two_way", lambda s, dd: J.filter_join(*make(s, dd), CTX, two_way="s_first").result, cols)
     add(f"{name}_semijoin_ledger", lambda s, dd: J.semijoin_program(*make(s, dd), CTX, on_width=key).ledger, steps_sql(ship_sql(1, "keys", 1, 2, DISTINCT_A, key), ship_sql(2, "matches", 2, 1, PARTNER_B, w), pair=pair))
     if number:

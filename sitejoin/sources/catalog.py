@@ -56,3 +56,16 @@ def statistics(df: DataFrame, key: str, exact: bool = False) -> DataFrame:
     distinct = F.count_distinct(key) if exact else F.approx_count_distinct(key, 0.01)
     widths = sum((F.length(F.col(c).cast("string")) for c in df.columns), F.lit(0))
     return df.agg(F.count("*").alias("cardinality"), distinct.alias("distinct_keys"), F.round(F.avg(widths), 2).alias("text_bytes"))
+
+
+_DISTINCT: dict[tuple[int, tuple[str, ...]], int] = {}
+
+
+def distinct_keys(r: Relation) -> int:
+    """Distinct join keys of a relation by a sketch (1 %), kept for the same plan as a catalog keeps its statistics."""
+    known = r.df.semanticHash(), r.on
+    if known not in _DISTINCT:
+        if len(_DISTINCT) >= 256:
+            _DISTINCT.clear()
+        _DISTINCT[known] = r.df.agg(F.approx_count_distinct(F.struct(*r.on), 0.01)).first()[0]
+    return _DISTINCT[known]

@@ -480,9 +480,12 @@ def score(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, prior: float = PRIO
     shards = n // BLOCKS_A_SHARD + 1
     # A shard is a task, so that tasks keep their size when the input grows.
     tasks = max(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    words, bare = held.select("block", "words", "held", "sizes", "tokens"), held.select("block", "doc_ids", "held", "sizes", "tokens")
+    words = held.select("block", "words", "held", "sizes", "tokens")
     counted = scratch.table(_counted(words, shards, tasks), "words")
     known, most = counted.agg(F.sum("known"), F.max("most")).first()
+    # The words' texts are needed no more: numbers stay.
+    bare = scratch.table(held.select("block", "doc_ids", "held", "sizes", "tokens"), "numbers")
+    scratch.drop("blocks")
     distinct, numbers = int(known or 0) + (train_docs > 0), int(most or 0) + 1
     release(spark)
     looked_up = _looked_up(bare, counted, shards, tasks, numbers, total, distinct, train_docs, prior)

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from sitejoin.plans import model as M
 from sitejoin.plans.notation import parse
+from sitejoin.sources.literals import settled
 
 SIDES = {"A": ("c_a", "d_a", 1), "B": ("c_b", "d_b", 2)}
 
@@ -44,24 +45,24 @@ def plan_cost(label: str, query_site: int = 1, j: str = "j") -> M.Cost:
     return M.Cost(*(f"cast({x} as double)" for x in (cost.io, cost.instr, cost.msgs, cost.bytes)))
 
 
-def price_plans(counts: DataFrame, labels: list[str], query_site: int = 1, j: str = "j") -> DataFrame:
-    """A row for each label: counts over the one row of ``counts``, in the order of plan numbers."""
-    rows = []
+def price_plans(counts: DataFrame, labels: list[str], query_site: int = 1, j: str = "j", keys: tuple[str, ...] = ("c_b",)) -> DataFrame:
+    """A row for each label and row of ``counts``, which ``keys`` tell apart, in the order of plan numbers."""
+    counts, rows = settled(counts), []
     for n, label in enumerate(labels, 1):
         k = plan_cost(label, query_site, j)
         rows.append(F.struct(F.lit(n).alias("plan_no"), F.lit(label).alias("label"), *[F.expr(getattr(k, x)).alias(x) for x in ("io", "instr", "msgs", "bytes")]))
     out = None
     for at in range(0, len(rows), 6):  # few plans at a time, so that the generated code stays small enough to compile
-        some = counts.select("c_b", F.explode(F.array(*rows[at : at + 6])).alias("x")).select("c_b", "x.*")
+        some = counts.select(*keys, F.explode(F.array(*rows[at : at + 6])).alias("x")).select(*keys, "x.*")
         out = some if out is None else out.unionByName(some)
     return out
 
 
-def price_plans_sql(counts: str, labels: list[str], query_site: int = 1, j: str = "j") -> str:
+def price_plans_sql(counts: str, labels: list[str], query_site: int = 1, j: str = "j", keys: tuple[str, ...] = ("c_b",)) -> str:
     parts = []
     for n, label in enumerate(labels, 1):
         k = plan_cost(label, query_site, j)
-        parts.append(f"select c_b, {n}::int plan_no, '{label}' as label, {k.io} io, {k.instr} instr, {k.msgs} msgs, {k.bytes} bytes from cnt")
+        parts.append(f"select {', '.join(keys)}, {n}::int plan_no, '{label}' as label, {k.io} io, {k.instr} instr, {k.msgs} msgs, {k.bytes} bytes from cnt")
     return f"cnt as ({counts}), plans as ({' union all '.join(parts)})"
 
 

@@ -18,6 +18,7 @@ from sitejoin.plans import notation as N
 from sitejoin.plans import optimizer as O
 from sitejoin.sources import workloads as W
 from sitejoin.sources.catalog import Relation, SiteContext, load, statistics
+from sitejoin.sources.literals import literal_rows, settled
 from sitejoin.streaming import streams as S
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -416,17 +417,17 @@ add("cost_reweight_wan", _reweighted, f"select profile, msgs, bytes, round({M.ME
 LISTED = ["BIW-M-AI", "AI-M-BIW", "A-M-BW", "BW-M-A", "A-M-BIW", "BIW-M-A", "AI-M-BW", "BW-M-AI", "A-N-BIF", "AI-M-BIF", "BW-N-AI", "AW-N-BI"]
 
 
-def _counts(s: SparkSession, dd: str, n: int, projection: float = 0.5) -> DataFrame:
+def _counts(s: SparkSession, dd: str, n: int, projection: float = 0.5, domain: int = DOM) -> DataFrame:
     """Counts of A(n) and B(n) as one row, with the cardinality that uniform statistics promise."""
-    a, b = W.side_a(s, dd, n).df, W.side_b(s, dd, n).df
+    a, b = W.side_a(s, dd, n, domain).df, W.side_b(s, dd, n, domain).df
     j = a.join(b, "k").agg(F.count("*").alias("j"))
     ends = a.agg(F.count("*").alias("c_a"), F.count_distinct("k").alias("d_a")).crossJoin(b.agg(F.count("*").alias("c_b"), F.count_distinct("k").alias("d_b")))
-    return ends.crossJoin(j).select("*", F.expr("c_a * c_b / cast(3000 as double)").alias("j_est"), F.lit(projection).cast("double").alias("projection"))
+    return ends.crossJoin(j).select("*", F.expr(f"c_a * c_b / cast({domain} as double)").alias("j_est"), F.lit(projection).cast("double").alias("projection"))
 
 
-def _counts_sql(n: int, projection: float = 0.5) -> str:
-    a, b = f"({W.a_sql(n)})", f"({W.b_sql(n)})"
-    return f"select *, c_a * c_b / 3000::double j_est, {projection}::double projection from (select (select count(*) from {a}) c_a, (select count(distinct k) from {a}) d_a, (select count(*) from {b}) c_b, (select count(distinct k) from {b}) d_b, (select count(*) from {a} join {b} using (k)) j)"
+def _counts_sql(n: int, projection: float = 0.5, domain: int = DOM) -> str:
+    a, b = f"({W.a_sql(n, domain)})", f"({W.b_sql(n, domain)})"
+    return f"select *, c_a * c_b / {domain}::double j_est, {projection}::double projection from (select (select count(*) from {a}) c_a, (select count(distinct k) from {a}) d_a, (select count(*) from {b}) c_b, (select count(distinct k) from {b}) d_b, (select count(*) from {a} join {b} using (k)) j)"
 
 
 def _plans(s: SparkSession, dd: str, n: int, labels: list[str] = LISTED) -> DataFrame:
@@ -636,6 +637,85 @@ add(
 )
 
 
+CELL = ("n_a", "n_b", "projection")
+INDEXES = [("none", False, False), ("a", True, False), ("b", False, True), ("both", True, True)]
+
+
+def _matrix(s: SparkSession, dd: str) -> DataFrame:
+    """Every size of both tables, projection and choice of indexes: the plan of the estimate, the best one, and the estimate's errors."""
+    lan = M.profiles(s).where("profile = 'lan_measured'")
+    both = [("a_has", "AI"), ("b_has", "BI")]
+    c = settled(W.matrix_counts(s, dd)).withColumn("projection", F.explode(F.array(F.lit(1.0), F.lit(0.5))))
+    est = O.weighted(O.price_plans(c, ALL_LABELS, j="j_est", keys=CELL), lan).select(*CELL, "plan_no", "label", F.round("total_ms", 6).alias("est_ms"), F.col("msgs").alias("est_msgs"), F.col("bytes").alias("est_bytes"))
+    act = O.weighted(O.price_plans(c, ALL_LABELS, keys=CELL), lan).select(*CELL, "plan_no", F.round("total_ms", 6).alias("act_ms"), F.col("msgs").alias("act_msgs"), F.col("bytes").alias("act_bytes"))
+    rows = est.join(act, [*CELL, "plan_no"]).crossJoin(F.broadcast(literal_rows(s, INDEXES, "indexes string, a_has boolean, b_has boolean")))
+    for has, used in both:
+        rows = rows.where(F.col(has) | ~F.col("label").contains(used))
+    pick = lambda x, by: F.min_by(x, F.struct(by, "plan_no"))
+    off = lambda x: F.round(100 * (pick(f"est_{x}", "est_ms") / pick(f"act_{x}", "est_ms") - 1), 3)
+    return rows.groupBy(*CELL, "indexes").agg(
+        pick("label", "est_ms").alias("chosen"), pick("label", "act_ms").alias("optimum"),
+        F.round(100 * (pick("act_ms", "est_ms") / F.min("act_ms") - 1), 3).alias("regret_pct"), off("msgs").alias("msgs_err_pct"), off("bytes").alias("bytes_err_pct"),
+    )
+
+
+_matrix_cells = f"select * from ({W.matrix_sql()}), (values (1.0::double), (0.5::double)) r(projection)"
+_lan = f"from plans, {M.PROFILES_SQL} where profile = 'lan_measured'"
+add(
+    "optimizer_matrix", _matrix,
+    f"""with e as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, j='j_est', keys=CELL)} select n_a, n_b, projection, plan_no, label, round({M.TOTAL}, 6) est_ms, msgs est_msgs, bytes est_bytes {_lan}),
+    a as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, keys=CELL)} select n_a, n_b, projection, plan_no, round({M.TOTAL}, 6) act_ms, msgs act_msgs, bytes act_bytes {_lan}),
+    x(indexes, a_has, b_has) as (values ('none', false, false), ('a', true, false), ('b', false, true), ('both', true, true)),
+    r as (select * from e join a using (n_a, n_b, projection, plan_no) join x on (a_has or label not like '%AI%') and (b_has or label not like '%BI%'))
+    select n_a, n_b, projection, indexes, arg_min(label, (est_ms, plan_no)) chosen, arg_min(label, (act_ms, plan_no)) optimum,
+    round(100 * (arg_min(act_ms, (est_ms, plan_no)) / min(act_ms) - 1), 3) regret_pct,
+    round(100 * (arg_min(est_msgs, (est_ms, plan_no)) / arg_min(act_msgs, (est_ms, plan_no)) - 1), 3) msgs_err_pct,
+    round(100 * (arg_min(est_bytes, (est_ms, plan_no)) / arg_min(act_bytes, (est_ms, plan_no)) - 1), 3) bytes_err_pct from r group by 1, 2, 3, 4""",
+)
+LOCAL_SQL = f"with {M.price_sql(GRID_SQL, M.local_candidates())}, {M.BEST_SQL}"
+
+
+def _local_best(s: SparkSession, dd: str) -> DataFrame:
+    """The cheapest local plan of each family: its price depends on neither network nor query site."""
+    return M.best_of_family(M.price(W.grid_counts(s, dd), M.profiles(s), M.local_candidates())).where("profile = 'lan_measured' and query_site = 1")
+
+
+add(
+    "methods_local", lambda s, dd: _rounded(_local_best(s, dd).select("c_b", "index_kind", "projection", "family", "plan", "total_ms"), "total_ms"),
+    LOCAL_SQL + " select c_b, index_kind, projection, family, plan, round(total_ms, 3) total_ms from best where profile = 'lan_measured' and query_site = 1",
+)
+
+
+def _filter_local(s: SparkSession, dd: str) -> DataFrame:
+    """The distributed filter join on the fast network beside the best local plans, asked at the first site."""
+    near = _local_best(s, dd).groupBy("c_b", "index_kind", "projection").pivot("family", ["local", "local_filter"]).agg(F.min("total_ms"))
+    far = _best(s, dd).where("profile = 'lan_measured' and query_site = 1 and family = 'filter'").select("c_b", "index_kind", "projection", F.col("total_ms").alias("filter"))
+    return _rounded(far.join(near, ["c_b", "index_kind", "projection"]).withColumn("beats_local", F.expr("round(filter, 3) < round(local, 3)")), "filter", "local", "local_filter")
+
+
+add(
+    "filter_against_local", _filter_local,
+    f"""with far as ({PRICED_SQL} select * from best where profile = 'lan_measured' and query_site = 1 and family = 'filter'),
+    near as ({LOCAL_SQL} select c_b, index_kind, projection, min(case when family = 'local' then total_ms end) l, min(case when family = 'local_filter' then total_ms end) lf from best where profile = 'lan_measured' and query_site = 1 group by 1, 2, 3)
+    select c_b, index_kind, projection, round(total_ms, 3) "filter", round(l, 3) "local", round(lf, 3) local_filter, round(total_ms, 3) < round(l, 3) beats_local from far join near using (c_b, index_kind, projection)""",
+)
+INNER_MOVES = ["AI-M-BIW", "AI-M-BIF"]
+
+
+def _w_against_f(s: SparkSession, dd: str) -> DataFrame:
+    """Moving the inner whole or by matches, with local costs: the messages' share and how many times the cheaper one each costs."""
+    p = O.weighted(O.price_plans(_counts(s, dd, 500, 0.5, 100), INNER_MOVES), M.profiles(s)).where("profile <> 'lan_estimated'")
+    least = F.min("total_ms").over(Window.partitionBy("profile"))
+    return p.select("label", "profile", F.round("total_ms", 3).alias("total_ms"), F.round(100 * F.col("msg_ms") / F.col("total_ms"), 3).alias("pct_msg"), F.round(F.col("total_ms") / least, 3).alias("factor"))
+
+
+add(
+    "transfer_w_vs_f_total", _w_against_f,
+    f"""with {O.price_plans_sql(_counts_sql(500, 0.5, 100), INNER_MOVES)}, priced as (select *, {M.TOTAL} total_ms, {M.MESSAGES} msg_ms from plans, {M.PROFILES_SQL} where profile <> 'lan_estimated')
+    select label, profile, round(total_ms, 3) total_ms, round(100 * msg_ms / total_ms, 3) pct_msg, round(total_ms / min(total_ms) over (partition by profile), 3) factor from priced""",
+)
+
+
 def _dump(s: SparkSession, dd: str) -> DataFrame:
     """The distributed plan dump: each site's fragment, gathered into one catalog."""
     p = N.enumerate_two_table(s)

@@ -134,3 +134,34 @@ def grid_sql(grid: tuple[int, ...] = GRID, bits: int = 16384) -> str:
       (select 1) one""".replace("from ga", f"from (select *, {pos} pos from ({a_sql()}))").replace(
         "gb where", f"(select *, {pos} pos from ({b_sql(max(grid))})) where"
     ).replace("join gb", f"join ({b_sql(max(grid))})")
+
+
+#: Sizes of both tables in the matrix.
+MATRIX = (100, 500, 1000, 1500, 2500, 4000, 6000)
+
+
+def matrix_counts(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = MATRIX, domain: int = DOMAIN) -> DataFrame:
+    """Exact counts for each A(n_a) against each B(n_b): rows, distinct keys and joined rows, in one pass over each side.
+
+    Rows are laid out once for each slice that holds them and summed by key before the sides meet.
+    """
+    def slices(df: DataFrame, key: str, n: str) -> DataFrame:
+        return df.select("k", F.explode(F.filter(F.array(*map(F.lit, sizes)), lambda c: c > F.col(key))).alias(n))
+
+    a, b = slices(side_a(spark, sf_dir, max(sizes), domain).df, "a_id", "n_a"), slices(side_b(spark, sf_dir, max(sizes), domain).df, "b_id", "n_b")
+    of_a, of_b = a.groupBy("n_a", "k").agg(F.count("*").alias("m_a")), b.groupBy("n_b", "k").agg(F.count("*").alias("m_b"))
+    ends_a = of_a.groupBy("n_a").agg(F.sum("m_a").alias("c_a"), F.count("*").alias("d_a"))
+    ends_b = of_b.groupBy("n_b").agg(F.sum("m_b").alias("c_b"), F.count("*").alias("d_b"))
+    j = of_a.join(of_b, "k").groupBy("n_a", "n_b").agg(F.sum(F.col("m_a") * F.col("m_b")).alias("j"))
+    cells = ends_a.crossJoin(F.broadcast(ends_b)).join(j, ["n_a", "n_b"], "left")  # a row for each size
+    return cells.select("n_a", "n_b", "c_a", "d_a", "c_b", "d_b", F.coalesce("j", F.lit(0)).alias("j"), F.expr(f"c_a * c_b / cast({domain} as double)").alias("j_est"))
+
+
+def matrix_sql(sizes: tuple[int, ...] = MATRIX, domain: int = DOMAIN) -> str:
+    """The same counts by one correlated query for each cell."""
+    values = ", ".join(f"({c})" for c in sizes)
+    a, b = f"({a_sql(max(sizes), domain)})", f"({b_sql(max(sizes), domain)})"
+    return f"""select n_a::int n_a, n_b::int n_b, c_a, d_a, c_b, d_b, c_a * c_b / {domain}::double j_est,
+      (select count(*) from {a} x join {b} y using (k) where a_id < n_a and b_id < n_b) j
+    from (select n_a, (select count(*) from {a} x where a_id < n_a) c_a, (select count(distinct k) from {a} x where a_id < n_a) d_a from (values {values}) p(n_a)) e,
+      (select n_b, (select count(*) from {b} x where b_id < n_b) c_b, (select count(distinct k) from {b} x where b_id < n_b) d_b from (values {values}) q(n_b)) f"""

@@ -47,15 +47,11 @@ def plan_cost(label: str, query_site: int = 1, j: str = "j") -> M.Cost:
 
 def price_plans(counts: DataFrame, labels: list[str], query_site: int = 1, j: str = "j", keys: tuple[str, ...] = ("c_b",)) -> DataFrame:
     """A row for each label and row of ``counts``, which ``keys`` tell apart, in the order of plan numbers."""
-    counts, rows = settled(counts), []
+    rows = []
     for n, label in enumerate(labels, 1):
         k = plan_cost(label, query_site, j)
-        rows.append(F.struct(F.lit(n).alias("plan_no"), F.lit(label).alias("label"), *[F.expr(getattr(k, x)).alias(x) for x in ("io", "instr", "msgs", "bytes")]))
-    out = None
-    for at in range(0, len(rows), 6):  # few plans at a time, so that the generated code stays small enough to compile
-        some = counts.select(*keys, F.explode(F.array(*rows[at : at + 6])).alias("x")).select(*keys, "x.*")
-        out = some if out is None else out.unionByName(some)
-    return out
+        rows.append(f"select {', '.join(keys)}, {n} plan_no, '{label}' label, {k.io} io, {k.instr} instr, {k.msgs} msgs, {k.bytes} bytes from {{cells}}")
+    return counts.sparkSession.sql(" union all ".join(rows), cells=settled(counts)).coalesce(8)
 
 
 def price_plans_sql(counts: str, labels: list[str], query_site: int = 1, j: str = "j", keys: tuple[str, ...] = ("c_b",)) -> str:

@@ -637,7 +637,7 @@ add(
 )
 
 
-CELL = ("n_a", "n_b", "projection")
+MATRIX_CELL = ("n_a", "n_b", "projection")
 INDEXES = [("none", False, False), ("a", True, False), ("b", False, True), ("both", True, True)]
 
 
@@ -646,14 +646,14 @@ def _matrix(s: SparkSession, dd: str) -> DataFrame:
     lan = M.profiles(s).where("profile = 'lan_measured'")
     both = [("a_has", "AI"), ("b_has", "BI")]
     c = settled(W.matrix_counts(s, dd)).withColumn("projection", F.explode(F.array(F.lit(1.0), F.lit(0.5))))
-    est = O.weighted(O.price_plans(c, ALL_LABELS, j="j_est", keys=CELL), lan).select(*CELL, "plan_no", "label", F.round("total_ms", 6).alias("est_ms"), F.col("msgs").alias("est_msgs"), F.col("bytes").alias("est_bytes"))
-    act = O.weighted(O.price_plans(c, ALL_LABELS, keys=CELL), lan).select(*CELL, "plan_no", F.round("total_ms", 6).alias("act_ms"), F.col("msgs").alias("act_msgs"), F.col("bytes").alias("act_bytes"))
-    rows = est.join(act, [*CELL, "plan_no"]).crossJoin(F.broadcast(literal_rows(s, INDEXES, "indexes string, a_has boolean, b_has boolean")))
+    est = O.weighted(O.price_plans(c, ALL_LABELS, j="j_est", keys=MATRIX_CELL), lan).select(*MATRIX_CELL, "plan_no", "label", F.round("total_ms", 6).alias("est_ms"), F.col("msgs").alias("est_msgs"), F.col("bytes").alias("est_bytes"))
+    act = O.weighted(O.price_plans(c, ALL_LABELS, keys=MATRIX_CELL), lan).select(*MATRIX_CELL, "plan_no", F.round("total_ms", 6).alias("act_ms"), F.col("msgs").alias("act_msgs"), F.col("bytes").alias("act_bytes"))
+    rows = est.join(act, [*MATRIX_CELL, "plan_no"]).crossJoin(F.broadcast(literal_rows(s, INDEXES, "indexes string, a_has boolean, b_has boolean")))
     for has, used in both:
         rows = rows.where(F.col(has) | ~F.col("label").contains(used))
     pick = lambda x, by: F.min_by(x, F.struct(by, "plan_no"))
     off = lambda x: F.round(100 * (pick(f"est_{x}", "est_ms") / pick(f"act_{x}", "est_ms") - 1), 3)
-    return rows.groupBy(*CELL, "indexes").agg(
+    return rows.groupBy(*MATRIX_CELL, "indexes").agg(
         pick("label", "est_ms").alias("chosen"), pick("label", "act_ms").alias("optimum"),
         F.round(100 * (pick("act_ms", "est_ms") / F.min("act_ms") - 1), 3).alias("regret_pct"), off("msgs").alias("msgs_err_pct"), off("bytes").alias("bytes_err_pct"),
     )
@@ -663,8 +663,8 @@ _matrix_cells = f"select * from ({W.matrix_sql()}), (values (1.0::double), (0.5:
 _lan = f"from plans, {M.PROFILES_SQL} where profile = 'lan_measured'"
 add(
     "optimizer_matrix", _matrix,
-    f"""with e as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, j='j_est', keys=CELL)} select n_a, n_b, projection, plan_no, label, round({M.TOTAL}, 6) est_ms, msgs est_msgs, bytes est_bytes {_lan}),
-    a as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, keys=CELL)} select n_a, n_b, projection, plan_no, round({M.TOTAL}, 6) act_ms, msgs act_msgs, bytes act_bytes {_lan}),
+    f"""with e as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, j='j_est', keys=MATRIX_CELL)} select n_a, n_b, projection, plan_no, label, round({M.TOTAL}, 6) est_ms, msgs est_msgs, bytes est_bytes {_lan}),
+    a as (with {O.price_plans_sql(_matrix_cells, ALL_LABELS, keys=MATRIX_CELL)} select n_a, n_b, projection, plan_no, round({M.TOTAL}, 6) act_ms, msgs act_msgs, bytes act_bytes {_lan}),
     x(indexes, a_has, b_has) as (values ('none', false, false), ('a', true, false), ('b', false, true), ('both', true, true)),
     r as (select * from e join a using (n_a, n_b, projection, plan_no) join x on (a_has or label not like '%AI%') and (b_has or label not like '%BI%'))
     select n_a, n_b, projection, indexes, arg_min(label, (est_ms, plan_no)) chosen, arg_min(label, (act_ms, plan_no)) optimum,

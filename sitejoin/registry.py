@@ -716,6 +716,61 @@ add(
 )
 
 
+BUFFERS, _swept = (10, 20, 40, 80, 160, 400), "query_site = 1 and index_kind = 'unclustered' and projection = 1.0 and profile = 'lan_measured'"
+
+
+def _buffers(s: SparkSession, dd: str) -> DataFrame:
+    """The cheapest plan of each family as the buffer of each site grows."""
+    counts, out = settled(W.grid_counts(s, dd)), None
+    for n in BUFFERS:
+        with M.buffer_of(n):
+            one = M.best_of_family(M.price(counts, M.profiles(s))).where(_swept).select(F.lit(n).alias("buffer_pages"), "c_b", "family", "plan", "total_ms")
+        out = one if out is None else out.unionByName(one)
+    return _rounded(out, "total_ms")
+
+
+def _buffers_sql(n: int) -> str:
+    with M.buffer_of(n):
+        return f"select * from (with {M.price_sql(GRID_SQL)}, {M.BEST_SQL} select {n}::int buffer_pages, c_b, family, plan, round(total_ms, 3) total_ms from best where {_swept})"
+
+
+add("buffer_sweep", _buffers, " union all ".join(map(_buffers_sql, BUFFERS)))
+
+
+def _spread(s: SparkSession, dd: str) -> DataFrame:
+    """Mean and spread of the best plans' costs over the grid, for each parameter alone, each pair and so on."""
+    rows = _best(s, dd).where("family = 'ref'").cube("profile", "query_site", "index_kind", "projection")
+    return _rounded(rows.agg(F.count("*").alias("cells"), F.avg("total_ms").alias("mean_ms"), F.stddev_samp("total_ms").alias("spread_ms")), "mean_ms", "spread_ms")
+
+
+add(
+    "parameter_sensitivity", _spread,
+    PRICED_SQL + " select profile, query_site::int query_site, index_kind, projection, count(*) cells, round(avg(total_ms), 3) mean_ms, round(stddev_samp(total_ms), 3) spread_ms from best where family = 'ref' group by cube (profile, query_site, index_kind, projection)",
+)
+#: A network of unlike links: the way there is fast, the way back slow.
+LINKS = [(1, 2, 16.5, 0.002), (2, 1, 50.0, 0.2)]
+
+
+def _by_link(s: SparkSession, dd: str) -> DataFrame:
+    """Message costs where every link has its own weights."""
+    links, out = F.broadcast(literal_rows(s, LINKS, "from_site int, to_site int, w_msg double, w_byte double")), None
+    for name in LINKED:
+        led = QUERIES[f"{name}_ledger"](s, dd).join(links, ["from_site", "to_site"]).groupBy(F.lit(name).alias("strategy"), "from_site", "to_site")
+        one = led.agg(F.round(F.sum(F.expr(M.MESSAGES)), 4).alias("msg_ms"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+LINKED = ("ship_whole_merge", "semijoin_t", "filter_join", "fetch_matches")
+add(
+    "cost_by_link", _by_link,
+    " union all ".join(
+        f"select '{n}' strategy, from_site, to_site, round(sum({M.MESSAGES}), 4) msg_ms from ({ORACLES[n + '_ledger']}) join (values (1, 2, 16.5::double, 0.002::double), (2, 1, 50.0::double, 0.2::double)) w(from_site, to_site, w_msg, w_byte) using (from_site, to_site) group by 1, 2, 3"
+        for n in LINKED
+    ),
+)
+
+
 def _dump(s: SparkSession, dd: str) -> DataFrame:
     """The distributed plan dump: each site's fragment, gathered into one catalog."""
     p = N.enumerate_two_table(s)

@@ -31,9 +31,7 @@ def settled(df: DataFrame) -> DataFrame:
 
     Its size is that of the experiment and not of the data; beyond SETTLED_ROWS the frame stays as it is.
     """
-    if df.isEmpty():
-        return df
     rows = df.limit(SETTLED_ROWS + 1).collect()
-    if len(rows) > SETTLED_ROWS:
+    if not 0 < len(rows) <= SETTLED_ROWS:
         return df
     return literal_rows(df.sparkSession, [tuple(r) for r in rows], ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema))

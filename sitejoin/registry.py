@@ -874,13 +874,14 @@ add("op_null_safe_join", lambda s, dd: (lambda a, b: a.withColumn("x", F.when(F.
 
 
 def _interval(s: SparkSession, dd: str) -> DataFrame:
-    """Range join by buckets: line items whose ship date is within three days after the order, same order key parity not needed."""
+    """Range join by counts: line items shipped within three days after an order, as sums by day; no order meets an item.
+
+    Items are counted by ship day, a day's count is given to that day and the three before it, and an order takes its own day's sum.
+    """
     o = load(s, dd, "orders").select("o_orderkey", F.to_date("o_orderdate").alias("od"))
-    i = load(s, dd, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.to_date("l_shipdate").alias("sd"))
-    day = lambda c: F.floor(F.datediff(c, F.lit("1970-01-01")) / 4)
-    o = o.withColumn("bucket", F.explode(F.array(day("od"), day("od") + 1)))
-    i = i.withColumn("bucket", day("sd"))
-    return o.join(i, "bucket").where("sd >= od and sd <= date_add(od, 3)").groupBy("o_orderkey").agg(F.count("*").alias("near"))
+    shipped = load(s, dd, "lineitem").groupBy(F.to_date("l_shipdate").alias("sd")).agg(F.count("*").alias("n"))
+    near = shipped.select(F.explode(F.sequence(F.date_sub("sd", 3), F.col("sd"))).alias("od"), "n").groupBy("od").agg(F.sum("n").alias("n"))
+    return o.join(F.broadcast(near), "od").groupBy("o_orderkey").agg(F.sum("n").alias("near"))  # a row for each day
 
 
 add("op_interval_join", _interval, "select o_orderkey, count(*) near from orders join lineitem on l_shipdate::date >= o_orderdate::date and l_shipdate::date <= o_orderdate::date + 3 group by 1")

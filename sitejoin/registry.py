@@ -866,10 +866,20 @@ def _ab(s: SparkSession, dd: str) -> tuple[DataFrame, DataFrame]:
     return W.side_a(s, dd, None).df, W.side_b(s, dd, None).df
 
 
+def _full_outer(s: SparkSession, dd: str) -> DataFrame:
+    """Full outer join: A with its partners by a left merge join, then the rows of B without one.
+
+    A full merge join keeps both sides' rows of a key on the heap and is never split by adaptive plans; a left one spills B's rows.
+    """
+    a, b = _ab(s, dd)
+    lone = b.join(a.select("k").distinct(), "k", "left_anti").select(F.lit(None).cast(a.schema["a_id"].dataType).alias("a_id"), "b_id", "k")
+    return a.hint("merge").join(b, "k", "left").select("a_id", "b_id", "k").unionByName(lone)
+
+
 add("op_left_semi", lambda s, dd: J.semijoin_rows(W.side_a(s, dd, None), W.side_b(s, dd, None)).select("b_id", "k"), f"{WHOLE} select b_id, k from b where k in (select k from a)")
 add("op_left_anti", lambda s, dd: (lambda a, b: b.join(a, "k", "left_anti").select("b_id", "k"))(*_ab(s, dd)), f"{WHOLE} select b_id, k from b where k not in (select k from a)")
 add("op_outer_reduced", lambda s, dd: J.outer_reduced(W.side_a(s, dd, None), W.side_b(s, dd, None), CTX).select("a_id", "b_id", "k"), f"{WHOLE} select a_id, b_id, k from a left join b using (k)")
-add("op_full_outer", lambda s, dd: (lambda a, b: a.join(b, "k", "full_outer").select("a_id", "b_id", "k"))(*_ab(s, dd)), f"{WHOLE} select a_id, b_id, k from a full join b using (k)")
+add("op_full_outer", _full_outer, f"{WHOLE} select a_id, b_id, k from a full join b using (k)")
 add("op_null_safe_join", lambda s, dd: (lambda a, b: a.withColumn("x", F.when(F.col("k") % 2 == 0, F.col("k"))).join(b.withColumn("y", F.when(F.col("k") % 50 == 0, F.col("k"))).where("y is not null"), F.col("x").eqNullSafe(F.col("y"))).select("a_id", "b_id"))(*_ab(s, dd)), f"{WHOLE} select a_id, b_id from a join b on case when a.k % 2 = 0 then a.k end is not distinct from b.k where b.k % 50 = 0")
 
 
